@@ -1,6 +1,8 @@
 """The queries of this folder's operators, with the SQL for those that SQL can express."""
 
 from blockpar.llm.common import read
+from blockpar.llm.lang_id import identify, train
+from blockpar.llm.near_dup import duplicates
 from blockpar.llm.packing import pack
 from blockpar.llm.sharding import shards
 
@@ -12,11 +14,20 @@ def op3_sharding(spark, sf_dir):
     return shards(read(spark, sf_dir, "documents"), SHARD_BYTES)
 
 
+def op5_minhash_near_dup(spark, sf_dir):
+    return duplicates(read(spark, sf_dir, "documents"))
+
+
 def op7_packing(spark, sf_dir):
     return pack(read(spark, sf_dir, "documents"), WINDOW_TOKENS)
 
 
-QUERIES = {f.__name__: f for f in (op3_sharding, op7_packing)}
+def op9_language_id(spark, sf_dir):
+    docs = read(spark, sf_dir, "documents")
+    return identify(docs, train(docs))
+
+
+QUERIES = {f.__name__: f for f in (op3_sharding, op5_minhash_near_dup, op7_packing, op9_language_id)}
 
 SQL = {
     "op3_sharding": f"""
