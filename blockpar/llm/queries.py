@@ -1,5 +1,8 @@
 """The queries of this folder's operators, with the SQL for those that SQL can express."""
 
+from pyspark.sql import functions as F
+
+from blockpar.llm import mixing, pii
 from blockpar.llm.common import read
 from blockpar.llm.lang_id import identify, train
 from blockpar.llm.near_dup import duplicates
@@ -8,16 +11,31 @@ from blockpar.llm.sharding import shards
 
 SHARD_BYTES = 1 << 20
 WINDOW_TOKENS = 2048
+#: Domains of the labelled table: quality and toxicity together. Mostly clean text is wanted, and a little of the rest.
+DOMAIN_WEIGHTS = {"quality 1, toxic 0": 0.945, "quality 0, toxic 0": 0.05, "quality 1, toxic 1": 0.0025, "quality 0, toxic 1": 0.0025}
+
+
+def domain():
+    return F.expr("concat('quality ', quality, ', toxic ', toxic)")
 
 
 def op3_sharding(spark, sf_dir):
     return shards(read(spark, sf_dir, "documents"), SHARD_BYTES)
 
 
+def op4_mixing(spark, sf_dir):
+    return mixing.mix(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"), domain(), DOMAIN_WEIGHTS)
+
+
 def op5_minhash_near_dup(spark, sf_dir):
     return duplicates(read(spark, sf_dir, "documents"))
 
 
+def op6_pii(spark, sf_dir):
+    docs = read(spark, sf_dir, "documents")
+    return pii.spans(docs, pii.train(docs))
+
+
 def op7_packing(spark, sf_dir):
     return pack(read(spark, sf_dir, "documents"), WINDOW_TOKENS)
 
@@ -27,7 +45,7 @@ def op9_language_id(spark, sf_dir):
     return identify(docs, train(docs))
 
 
-QUERIES = {f.__name__: f for f in (op3_sharding, op5_minhash_near_dup, op7_packing, op9_language_id)}
+QUERIES = {f.__name__: f for f in (op3_sharding, op4_mixing, op5_minhash_near_dup, op6_pii, op7_packing, op9_language_id)}
 
 SQL = {
     "op3_sharding": f"""
