@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Texts are tokenised in slices of about so many bytes, so that one batch of very long texts needs little memory.
-SLICE_BYTES = 24 << 20
+SLICE_BYTES = 4 << 20
 #: A side is broadcast only if it has at most so many rows of a few numbers each.
 BROADCAST_ROWS = 2_000_000
 
