@@ -79,15 +79,20 @@ class Pieces:
         return out
 
 
+def labelled(docs: DataFrame, labels: DataFrame, key: str, text: str, rows: int) -> DataFrame:
+    """(k, label, t) of at most `rows` labelled keys, those with the smallest hashes; of a key's several labels the smallest counts."""
+    one = labels.where("k is not null and label is not null").groupBy("k").agg(F.min("label").alias("label"))
+    chosen = docs.sparkSession.createDataFrame(one.orderBy(F.xxhash64("k"), "k").limit(rows).collect(), one.schema)
+    texts = docs.select(F.col(key).alias("k"), F.col(text).cast("string").alias("t")).where("t is not null")
+    return texts.join(F.broadcast(chosen), "k").select("k", "label", "t")
+
+
 def sampled(docs: DataFrame, labels: DataFrame, key: str, text: str, rows: int, how: Pieces) -> tuple[list, list]:
     """(labels, features) of at most `rows` labelled documents, those with the smallest hashes of the key.
 
     labels: (k, label). Only the keys are ordered; the texts of the chosen ones are then fetched by a broadcast of at most `rows` keys.
     """
-    chosen = labels.where("k is not null and label is not null").dropDuplicates(["k"]).orderBy(F.xxhash64("k"), "k").limit(rows)
-    spark = docs.sparkSession
-    chosen = spark.createDataFrame(chosen.collect(), labels.schema)
-    found = docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(F.broadcast(chosen), "k").select("k", "label", "t")
+    found = labelled(docs, labels, key, text, rows)
 
     def features(batches):
         for b in batches:

@@ -2,7 +2,7 @@
 
 from pyspark.sql import functions as F
 
-from blockpar.llm import mixing, pii
+from blockpar.llm import embedding_dup, mixing, pii, toxicity
 from blockpar.llm.common import read
 from blockpar.llm.lang_id import identify, train
 from blockpar.llm.near_dup import duplicates
@@ -40,12 +40,21 @@ def op7_packing(spark, sf_dir):
     return pack(read(spark, sf_dir, "documents"), WINDOW_TOKENS)
 
 
+def op8_embedding_near_dup(spark, sf_dir):
+    return embedding_dup.duplicates(read(spark, sf_dir, "embeddings"))
+
+
 def op9_language_id(spark, sf_dir):
     docs = read(spark, sf_dir, "documents")
     return identify(docs, train(docs))
 
 
-QUERIES = {f.__name__: f for f in (op3_sharding, op4_mixing, op5_minhash_near_dup, op6_pii, op7_packing, op9_language_id)}
+def op10_toxicity(spark, sf_dir):
+    docs = read(spark, sf_dir, "documents")
+    return toxicity.scores(docs, toxicity.train(docs, read(spark, sf_dir, "labels")))
+
+
+QUERIES = {f.__name__: f for f in (op3_sharding, op4_mixing, op5_minhash_near_dup, op6_pii, op7_packing, op8_embedding_near_dup, op9_language_id, op10_toxicity)}
 
 SQL = {
     "op3_sharding": f"""
