@@ -2,7 +2,7 @@
 
 from pyspark.sql import functions as F
 
-from blockpar.llm import embedding_dup, mixing, pii, toxicity
+from blockpar.llm import embedding_dup, lm_scoring, mixing, pii, toxicity
 from blockpar.llm.common import read
 from blockpar.llm.lang_id import identify, train
 from blockpar.llm.near_dup import duplicates
@@ -19,6 +19,11 @@ def domain():
     return F.expr("concat('quality ', quality, ', toxic ', toxic)")
 
 
+def op1_lm_scoring(spark, sf_dir):
+    docs = read(spark, sf_dir, "documents")
+    return lm_scoring.scores(docs, lm_scoring.grown(docs))
+
+
 def op3_sharding(spark, sf_dir):
     return shards(read(spark, sf_dir, "documents"), SHARD_BYTES)
 
@@ -54,7 +59,7 @@ def op10_toxicity(spark, sf_dir):
     return toxicity.scores(docs, toxicity.train(docs, read(spark, sf_dir, "labels")))
 
 
-QUERIES = {f.__name__: f for f in (op3_sharding, op4_mixing, op5_minhash_near_dup, op6_pii, op7_packing, op8_embedding_near_dup, op9_language_id, op10_toxicity)}
+QUERIES = {f.__name__: f for f in (op1_lm_scoring, op3_sharding, op4_mixing, op5_minhash_near_dup, op6_pii, op7_packing, op8_embedding_near_dup, op9_language_id, op10_toxicity)}
 
 SQL = {
     "op3_sharding": f"""
