@@ -2,7 +2,7 @@
 
 from pyspark.sql import functions as F
 
-from blockpar.llm import embedding_dup, lm_scoring, mixing, pii, toxicity
+from blockpar.llm import embedding_dup, lm_scoring, mixing, pii, top_k, toxicity
 from blockpar.llm.common import read
 from blockpar.llm.lang_id import identify, train
 from blockpar.llm.near_dup import duplicates
@@ -11,6 +11,7 @@ from blockpar.llm.sharding import shards
 
 SHARD_BYTES = 1 << 20
 WINDOW_TOKENS = 2048
+TOP_K = 10
 #: Domains of the labelled table: quality and toxicity together. Mostly clean text is wanted, and a little of the rest.
 DOMAIN_WEIGHTS = {"quality 1, toxic 0": 0.945, "quality 0, toxic 0": 0.05, "quality 1, toxic 1": 0.0025, "quality 0, toxic 1": 0.0025}
 
@@ -24,6 +25,10 @@ def op1_lm_scoring(spark, sf_dir):
     return lm_scoring.scores(docs, lm_scoring.grown(docs))
 
 
+def op2_top_k_search(spark, sf_dir):
+    return top_k.search(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark"), TOP_K)
+
+
 def op3_sharding(spark, sf_dir):
     return shards(read(spark, sf_dir, "documents"), SHARD_BYTES)
 
@@ -59,9 +64,28 @@ def op10_toxicity(spark, sf_dir):
     return toxicity.scores(docs, toxicity.train(docs, read(spark, sf_dir, "labels")))
 
 
-QUERIES = {f.__name__: f for f in (op1_lm_scoring, op3_sharding, op4_mixing, op5_minhash_near_dup, op6_pii, op7_packing, op8_embedding_near_dup, op9_language_id, op10_toxicity)}
+QUERIES = {f.__name__: f for f in (op1_lm_scoring, op2_top_k_search, op3_sharding, op4_mixing, op5_minhash_near_dup, op6_pii, op7_packing, op8_embedding_near_dup, op9_language_id, op10_toxicity)}
 
 SQL = {
+    "op2_top_k_search": rf"""
+        WITH w AS (
+            SELECT doc_id, unnest(regexp_extract_all(lower(text), '[\p{{L}}\p{{N}}]+')) AS term FROM documents),
+        l AS (SELECT doc_id, count(*) AS len FROM w GROUP BY 1),
+        a AS (SELECT (SELECT count(*) FROM documents) AS n, (SELECT count(*) FROM w) / (SELECT count(*) FROM documents) AS mean),
+        q AS (
+            SELECT DISTINCT item_id, unnest(regexp_extract_all(lower(text), '[\p{{L}}\p{{N}}]+')) AS term FROM benchmark),
+        p AS (
+            SELECT doc_id, term, count(*) AS tf, count(*) OVER (PARTITION BY term) AS df
+            FROM w WHERE term IN (SELECT term FROM q) GROUP BY 1, 2),
+        s AS (
+            SELECT p.doc_id, p.term, floor(
+                1000 * ln(1 + (n - df + 0.5::DOUBLE) / (df + 0.5::DOUBLE)) * (tf * 2.2::DOUBLE)
+                / (tf + 1.2::DOUBLE * (0.25::DOUBLE + 0.75::DOUBLE * len / mean)))::BIGINT AS weight
+            FROM p JOIN l USING (doc_id), a),
+        r AS (
+            SELECT item_id, doc_id, sum(weight)::BIGINT AS score FROM q JOIN s USING (term) GROUP BY 1, 2 HAVING sum(weight) > 0)
+        SELECT item_id, row_number() OVER (PARTITION BY item_id ORDER BY score DESC, doc_id) AS rank, doc_id, score
+        FROM r QUALIFY rank <= {TOP_K}""",
     "op3_sharding": f"""
         WITH d AS (
             SELECT doc_id, coalesce(strlen(text), 0)::BIGINT AS n,
