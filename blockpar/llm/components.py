@@ -1,5 +1,9 @@
 """Connected components of a large graph by alternating large and small stars, each round a table in the shared folder."""
 
+from itertools import chain
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -42,3 +46,64 @@ def components(edges: DataFrame) -> DataFrame:
         edges = after
     roots = edges.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct()
     return edges.select(F.col("a").alias("node"), F.col("b").alias("root")).union(roots)
+
+
+def buckets(batches):
+    """Sorted batches whose first two columns name a bucket -> (table, first and last row of a bucket) for buckets of two rows or more.
+
+    Only what may still go on is held: one bucket, and the batch that it ends in.
+    """
+    held: list[pa.RecordBatch] = []
+    for b in chain(batches, [None]):
+        if b is not None:
+            if not b.num_rows:
+                continue
+            held.append(b)
+            first, last = held[0], b
+            if all(first.column(i)[0].equals(last.column(i)[-1]) for i in (0, 1)):
+                continue
+        if not held:
+            continue
+        whole = pa.Table.from_batches(held).combine_chunks()
+        x, y = (np.asarray(whole.column(i)) for i in (0, 1))
+        cut = np.flatnonzero((x[1:] != x[:-1]) | (y[1:] != y[:-1])) + 1
+        end = len(x) if b is None else int(cut[-1])
+        bounds = np.concatenate([[0], cut[cut < end], [end]])
+        held = [] if b is None else whole.slice(end).to_batches()
+        for s in np.flatnonzero(np.diff(bounds) > 1).tolist():
+            yield whole, int(bounds[s]), int(bounds[s + 1])
+
+
+def root_of(parent: np.ndarray, i: int) -> int:
+    while parent[i] != i:
+        parent[i] = parent[parent[i]]
+        i = parent[i]
+    return i
+
+
+def spanning(n: int, similar, block: int = 256) -> list[tuple[int, int]]:
+    """Links that connect all that the similar pairs of n members connect; fewer than n of them.
+
+    similar(rows) -> matrix of rows by all members. What is similar to the first member is linked to it and not compared among
+    itself: a bucket of near copies takes one row of comparisons. What is not similar to the first one is compared with all.
+    """
+    parent = np.arange(n)
+    links: list[tuple[int, int]] = []
+
+    def link(i: int, j: int) -> None:
+        p, q = root_of(parent, i), root_of(parent, j)
+        if p != q:
+            parent[max(p, q)] = min(p, q)
+            links.append((i, j))
+
+    hits = similar(np.array([0]))[0]
+    for j in np.flatnonzero(hits).tolist():
+        link(0, j)
+    hits[0] = True
+    left = np.flatnonzero(~hits)
+    # Members of the first one's cluster need no comparison with each other; everything else is compared with all members.
+    for a in range(0, len(left), block):
+        mine = left[a : a + block]
+        for i, j in zip(*(x.tolist() for x in np.nonzero(similar(mine)))):
+            link(int(mine[i]), j)
+    return links

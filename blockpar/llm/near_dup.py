@@ -8,8 +8,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockpar.llm.common import drop_written, few, hashes, mixed, owners, slices, words_of, written
-from blockpar.llm.components import components
+from blockpar.llm.common import few, hashes, mixed, owners, slices, words_of, written
+from blockpar.llm.components import buckets, components, spanning
 
 #: Coordinates of a signature; bands of it, each of COORDINATES / BANDS coordinates.
 COORDINATES, BANDS = 64, 16
@@ -145,32 +145,25 @@ def agreement(a: str, b: str, k: int):
 
 
 def links(sigs: DataFrame, k: int, threshold: float) -> DataFrame:
-    """sigs (k, sig, bands) -> verified links (a, b, similarity).
+    """sigs (k, sig, bands) -> links (a, b) that connect all documents which share a bucket of a band and are similar by their signatures.
 
-    In each bucket of a band every member is compared with the smallest one. Those that are not similar to it form a bucket of
-    their own, and so on until none is left: each round takes at least one member away, and a bucket of near copies, however
-    large, takes one round. So no pair of the bucket is dropped before it was compared or tied to a common, similar member.
+    Only members of shared buckets carry their signatures to them. Every member is compared with the first one, and all that
+    is not similar to that with all: nothing is dropped uncompared, and a bucket of near copies takes time in proportion.
     """
     bucketed = sigs.select("k", F.posexplode("bands").alias("band", "h"))
-    counts = bucketed.groupBy("band", "h").agg(F.min("k").alias("least"), F.max("k").alias("most")).where("least < most").drop("most")
-    rest = written(bucketed.join(counts, ["band", "h"]), "buckets")
-    found = None
-    sig = sigs.select("k", "sig")
-    while True:
-        pairs = rest.where("k != least").select(F.col("least").alias("a"), F.col("k").alias("b")).distinct()
-        pairs = pairs.join(sig.select(F.col("k").alias("a"), F.col("sig").alias("sa")), "a")
-        pairs = pairs.join(sig.select(F.col("k").alias("b"), F.col("sig").alias("sb")), "b")
-        scored = written(pairs.select("a", "b", agreement("sa", "sb", k).alias("similarity")), "scored")
-        good = scored.where(F.col("similarity") >= threshold)
-        found = good if found is None else found.union(good)
-        bad = scored.where(F.col("similarity") < threshold).select(F.col("a").alias("least"), F.col("b").alias("k"))
-        left = rest.join(bad, ["least", "k"], "left_semi").drop("least")
-        least = left.groupBy("band", "h").agg(F.min("k").alias("least"), F.max("k").alias("most")).where("least < most").drop("most")
-        after = written(left.join(least, ["band", "h"]), "buckets")
-        drop_written(rest)
-        rest = after
-        if rest.isEmpty():
-            return found.groupBy("a", "b").agg(F.max("similarity").alias("similarity"))
+    shared = bucketed.groupBy("band", "h").agg(F.count("*").alias("n")).where("n > 1").select("band", "h")
+    members = bucketed.join(shared, ["band", "h"]).join(sigs.select("k", "sig"), "k").select("band", "h", "k", "sig")
+    kind = dict(sigs.dtypes)["k"]
+
+    def linked(batches):
+        for table, lo, hi in buckets(batches):
+            sig = np.frombuffer(b"".join(table.column(3).slice(lo, hi - lo).to_pylist()), dtype=np.uint32).reshape(-1, k)
+            found = spanning(len(sig), lambda rows: np.stack([(sig == sig[i]).sum(axis=1) for i in rows.tolist()]) >= threshold * k)
+            names = table.column(2)
+            yield pa.RecordBatch.from_arrays([names.take(pa.array([lo + i for i, _ in found], pa.int64())).combine_chunks(), names.take(pa.array([lo + j for _, j in found], pa.int64())).combine_chunks()], ["a", "b"])
+
+    ordered = members.repartition("band", "h").sortWithinPartitions("band", "h", "k")
+    return ordered.mapInArrow(linked, f"a {kind}, b {kind}")
 
 
 def duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, k: int = COORDINATES, bands: int = BANDS, shingle: int = SHINGLE) -> DataFrame:
@@ -190,7 +183,7 @@ def duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", thresho
     copies = copies.select("a", F.col("k").alias("b"))
     one = same.groupBy("k").agg(F.max_by("bands", "sig").alias("bands"), F.max("sig").alias("sig")).select("k", "sig", "bands")
     near = links(one, k, threshold)
-    roots = written(components(near.select("a", "b").union(copies)), "roots")
+    roots = written(components(near.union(copies)), "roots")
     members = roots.where("node != root")
     sig = sigs.groupBy("k").agg(F.max("sig").alias("sig"))
     scored = members.join(sig.select(F.col("k").alias("node"), F.col("sig").alias("sa")), "node")
