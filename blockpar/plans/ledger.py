@@ -1,0 +1,128 @@
+"""Counts of modelled block transfers: a trace of the blocks that each processor touches in each round, taken from where rows really lie.
+
+These are the model's numbers. What Spark itself reads and writes is in `report.physical`.
+"""
+
+import math
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from blockpar.operators.order import with_layout
+from blockpar.operators.pack import pack
+from blockpar.operators.split import by_pivots
+from blockpar.plans.machine import Machine
+
+#: phase, round, proc, block and r or w
+TRACE = "phase string, round int, proc int, block string, op string"
+
+
+def combine(writers: int, how: str = "tree", rule: str = "common") -> int:
+    """Rounds until so many processors have written one block: one after the other, in a tree, or at once where that is allowed."""
+    if writers <= 1:
+        return writers
+    if how == "serial":
+        return writers
+    if how == "tree":
+        return math.ceil(math.log2(writers)) + 1
+    if how in ("crcw_disjoint", "crcw_rule"):
+        if how == "crcw_rule" and rule not in ("common", "arbitrary", "priority"):
+            raise ValueError("rule is common, arbitrary or priority")
+        return 1
+    raise ValueError(how)
+
+
+def resolved(writes: DataFrame, rule: str) -> DataFrame:
+    """writes (cell, proc, value) -> (cell, value): which of several values that are written at once stays."""
+    by = writes.groupBy("cell")
+    if rule == "priority":
+        return by.agg(F.min_by("value", "proc").alias("value"))
+    if rule == "arbitrary":
+        return by.agg(F.max("value").alias("value"))  # any will do; the largest is the same on every run
+    if rule == "common":
+        one = by.agg(F.min("value").alias("value"), F.max("value").alias("most"))
+        return one.select("cell", F.when(F.col("value") == F.col("most"), F.col("value")).otherwise(F.raise_error(F.lit("writers disagree"))).alias("value"))
+    raise ValueError("rule is common, arbitrary or priority")
+
+
+def erew_reads(readers: int) -> int:
+    """Rounds to hand one block to so many readers where no two may read at once."""
+    return 1 if readers <= 1 else math.ceil(math.log2(readers)) + 1
+
+
+def parallel_io(trace: DataFrame) -> DataFrame:
+    """(phase, transfers): for each round the most blocks that any processor moves, summed over rounds."""
+    own = trace.groupBy("phase", "round", "proc").agg(F.countDistinct("block", "op").alias("n"))
+    return own.groupBy("phase", "round").agg(F.max("n").alias("n")).groupBy("phase").agg(F.sum("n").alias("transfers"))
+
+
+def total_io(trace: DataFrame) -> DataFrame:
+    """(phase, transfers): blocks moved by all processors together."""
+    own = trace.groupBy("phase", "round", "proc").agg(F.countDistinct("block", "op").alias("n"))
+    return own.groupBy("phase").agg(F.sum("n").alias("transfers"))
+
+
+def sweep(df: DataFrame, p: int, words: int, b: int, name: str) -> DataFrame:
+    """The rounds of a tree over p processors, up and down, in each of which an active one moves ceil(words / b) blocks in and out."""
+    rows = []
+    height = math.ceil(math.log2(p)) if p > 1 else 0
+    blocks = -(-words // b)
+    for h in range(height):
+        for way in (0, 1):
+            for i in range(-(-p // 2 ** (h + 1))):
+                proc = i * 2 ** (h + 1)
+                rows += [(name, way * height + (h if way == 0 else height - 1 - h) + 1, proc, f"{name}-{h}-{2 * i + s}-{k}", op) for k in range(blocks) for s, op in ((0, "r"), (1, "r"), (0, "w"))]
+    return df.sparkSession.createDataFrame(rows, TRACE)
+
+
+def touched(laid: DataFrame, phase: str, array: str, op: str, block: str = "block") -> DataFrame:
+    return laid.select(F.lit(phase).alias("phase"), F.lit(1).alias("round"), F.col("seg").alias("proc"), F.concat(F.lit(f"{array}-"), F.col(block).cast("string")).alias("block"), F.lit(op).alias("op")).distinct()
+
+
+def scan_trace(df: DataFrame, mc: Machine, n: int, pos: str = "pos") -> DataFrame:
+    """Running totals: segments are read, sums combined up and down, segments read and written."""
+    laid = with_layout(df.select(pos), n, mc, pos)
+    out = touched(laid, "1 local sums", "a", "r").unionByName(touched(laid, "3 distribute", "a", "r")).unionByName(touched(laid, "3 distribute", "b", "w"))
+    return out.unionByName(sweep(df, mc.p, 1, 1, "2 sweeps"))
+
+
+def split_trace(df: DataFrame, column: str, pivots: list, mc: Machine, n: int, pos: str = "pos") -> DataFrame:
+    """Partitioning: pivots and segments are read, d scans run at once, rows are written; blocks that several write cost log b rounds each."""
+    d = len(pivots) + 1
+    moved = by_pivots(df, column, pivots, mc, n, pos)
+    laid = with_layout(moved, n, mc, pos)
+    out = touched(laid, "1 local counts", "a", "r").unionByName(sweep(df, mc.p, d, mc.b, "2 vector sweeps"))
+    spark = df.sparkSession
+    read = spark.createDataFrame([("1 local counts", 1, p, f"pivots-{k}", "r") for p in range(mc.p) for k in range(-(-(d - 1) // mc.b))], TRACE)
+    out = out.unionByName(read)
+    target = laid.withColumn("to", F.expr(f"dest div {mc.b}L"))
+    writers = target.groupBy("to").agg(F.countDistinct("seg").alias("writers"))
+    shared = target.join(writers, "to")
+    full = touched(shared.where("writers = 1"), "3 write full blocks", "out", "w", "to")
+    rounds = max(1, combine(min(mc.b, mc.p), "tree") if mc.access != "crcw" else 1)
+    edges = shared.where("writers > 1").select("seg", "to").distinct()
+    edges = edges.select(F.lit("4 combine shared blocks").alias("phase"), F.explode(F.sequence(F.lit(1), F.lit(rounds))).alias("round"), F.col("seg").alias("proc"), F.concat(F.lit("out-"), F.col("to").cast("string")).alias("block"), F.lit("w").alias("op"))
+    return out.unionByName(full).unionByName(edges)
+
+
+def edge_blocks(df: DataFrame, column: str, pivots: list, mc: Machine, n: int, pos: str = "pos") -> DataFrame:
+    """(seg, partial): how many blocks each processor writes of which it doesn't own all; at most 2 for each bucket that it has."""
+    laid = with_layout(by_pivots(df, column, pivots, mc, n, pos), n, mc, pos).withColumn("to", F.expr(f"dest div {mc.b}L"))
+    own = laid.groupBy("seg", "to").agg(F.count("*").alias("mine"))
+    whole = F.least(F.lit(mc.b), F.lit(n) - F.col("to") * mc.b)
+    return own.groupBy("seg").agg(F.count_if(F.col("mine") < whole).cast("bigint").alias("partial"))
+
+
+def select_rounds(trace: list[tuple[int, int, int, int, int]], mc: Machine) -> float:
+    """What the rounds of a selection cost: each one's scans of what was left, the sort of medians, and the two-way split."""
+    return sum(3 * math.ceil(n / (mc.p * mc.b)) + 2 * max(1.0, math.log2(mc.p)) + max(1.0, math.log2(mc.b)) for _, n, *_ in trace) + max(1.0, math.log2(mc.p))
+
+
+def pack_trace(df: DataFrame, mark, mc: Machine, n: int, pos: str = "pos") -> DataFrame:
+    """Packing: everything is read once, marked rows are written."""
+    laid = with_layout(df, n, mc, pos)
+    out = touched(laid, "1 find", "a", "r")
+    packed = with_layout(pack(df, mark, mc, n, pos), n, mc, pos).withColumn("to", F.expr(f"packed div {mc.b}L"))
+    return out.unionByName(touched(packed, "2 gather", "out", "w", "to"))
+
+
