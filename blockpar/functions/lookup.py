@@ -1,5 +1,7 @@
 """Which bucket a key falls into: the number of pivots that are strictly below it."""
 
+import math
+
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -22,16 +24,25 @@ def tree(pivots: list, kind: T.DataType, key: str, low: int = 0, high: int | Non
 def bucket(pivots: list, kind: T.DataType, key: str) -> Column:
     """The bucket as an int column; key is SQL text of type kind. Pivots ascend, may repeat, and are never null.
 
-    Up to 64 pivots: one tree. More: a tree over every so many of them, then the few between are counted. A null key is
-    below every pivot where the key is a struct; a bare null key goes to bucket 0 as well.
+    Up to 64 pivots of a plain type: one tree. Otherwise two steps, over every so many pivots and then over the few between: a tree
+    and a count, or for structs, whose comparisons are long code, two counts over constant arrays. A null key is below every
+    pivot where the key is a struct; a bare null key goes to bucket 0 as well.
     """
-    if len(pivots) <= TREE:
+    if not pivots:
+        return F.lit(0)
+    struct = isinstance(kind, T.StructType)
+    if len(pivots) <= TREE and not struct:
         found = F.expr(f"CAST({tree(pivots, kind, key)} AS INT)")
     else:
-        step = -(-len(pivots) // TREE)
+        step = max(math.isqrt(len(pivots)), -(-len(pivots) // TREE))
         coarse = pivots[step - 1 :: step]
-        groups = ", ".join("array(" + ", ".join(literal(p, kind) for p in pivots[i : i + step]) + ")" for i in range(0, len(pivots), step))
-        top = tree(coarse, kind, key)
-        inside = f"size(filter(element_at(array({groups}), least({top}, {-(-len(pivots) // step) - 1}) + 1), p -> p < {key}))"
-        found = F.expr(f"CAST(least({top}, {-(-len(pivots) // step) - 1}) * {step} + {inside} AS INT)")
-    return found if isinstance(kind, T.StructType) else F.when(F.expr(key).isNull(), F.lit(0)).otherwise(found)
+        groups = [pivots[i : i + step] for i in range(0, len(pivots), step)]
+        top = f"size(filter({array(coarse, kind)}, p -> p < {key}))" if struct else tree(coarse, kind, key)
+        top = f"least({top}, {len(groups) - 1})"
+        inside = f"size(filter(element_at(array({', '.join(array(g, kind) for g in groups)}), {top} + 1), p -> p < {key}))"
+        found = F.expr(f"CAST({top} * {step} + {inside} AS INT)")
+    return found if struct else F.when(F.expr(key).isNull(), F.lit(0)).otherwise(found)
+
+
+def array(values: list, kind: T.DataType) -> str:
+    return "array(" + ", ".join(literal(v, kind) for v in values) + ")"

@@ -4,10 +4,13 @@ import math
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from blockpar.functions.lookup import bucket
 from blockpar.plans.machine import KeySpec, Machine
 
+#: Pivots that are literals at most, where keys are structs.
+FEW = 8
 #: Keys that are sampled for each range.
 PER_RANGE = 40
 
@@ -28,7 +31,28 @@ def cuts(df: DataFrame, key: KeySpec, ranges: int, rows: int | None = None, seed
 
 def ranged(df: DataFrame, key: KeySpec, pivots: list, name: str = "__range") -> DataFrame:
     """Rows with the number of their range, which depends on the key alone: a retried task finds the same."""
-    return df.withColumn(name, bucket(pivots, key.kind(df), key.sql(df)))
+    return keyed_bucket(df, pivots, key, name)
+
+
+def keyed_bucket(df: DataFrame, pivots: list, key: KeySpec, name: str, besides: tuple[str, ...] = ()) -> DataFrame:
+    """The number of pivots strictly below each row's key, which is put together once for each row.
+
+    More than a few pivots of a struct come as one broadcast row of arrays: as literals they would be code, and too much of it.
+    """
+    kind = key.kind(df, besides)
+    if not pivots:
+        return df.withColumn(name, F.lit(0))
+    keyed = df.withColumn("__key", key.struct(df, besides))
+    if len(pivots) <= FEW:
+        return keyed.withColumn(name, bucket(pivots, kind, "__key")).drop("__key")
+    step = math.isqrt(len(pivots))
+    groups = [[tuple(p) for p in pivots[i : i + step]] for i in range(0, len(pivots), step)]
+    one = T.StructType([T.StructField("__coarse", T.ArrayType(kind)), T.StructField("__fine", T.ArrayType(T.ArrayType(kind)))])
+    arrays = df.sparkSession.createDataFrame([([tuple(p) for p in pivots[step - 1 :: step]], groups)], one)
+    top = F.least(F.expr("size(filter(__coarse, p -> p < __key))"), F.lit(len(groups) - 1))
+    found = keyed.crossJoin(F.broadcast(arrays)).withColumn("__top", top)
+    found = found.withColumn(name, F.expr(f"CAST(__top * {step} + size(filter(element_at(__fine, __top + 1), p -> p < __key)) AS INT)"))
+    return found.drop("__key", "__coarse", "__fine", "__top")
 
 
 def offsets(counts: dict[int, int]) -> dict[int, int]:

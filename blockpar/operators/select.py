@@ -4,9 +4,9 @@ from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from blockpar.functions.lookup import bucket
-from blockpar.operators.order import cuts
+from blockpar.operators.order import cuts, keyed_bucket
 from blockpar.plans.machine import KeySpec, Machine, literal
 
 #: Candidates that are few enough to be ordered and read at once.
@@ -106,10 +106,13 @@ def many(df: DataFrame, key: KeySpec, ks: list[int], small: int = SMALL, besides
     found: dict[int, tuple] = {}
     trace: list[tuple[int, int, int, int, int]] = []
     whole = KeySpec(("k",), ())
+    spark = df.sparkSession
     while open_:
         total = sum(m for _, m, _ in open_.values())
-        test = " OR ".join(f"({inside('k', lo, hi, kind)})" for lo, hi in open_)
-        here = keyed.where(test)
+        # Disjoint intervals: their ends, in order, make each of them one bucket.
+        ends = sorted_values(spark, {e for lohi in open_ for e in lohi if e is not None}, kind)
+        wanted = [0 if lo is None else index(ends, lo) + 1 for lo, _ in open_]
+        here = keyed_bucket(keyed, [(e,) for e in ends], whole, "b").where(F.col("b").isin(wanted)).select("k")
         if total <= small:
             got = sorted_keys(here)
             at = 0
@@ -120,17 +123,11 @@ def many(df: DataFrame, key: KeySpec, ks: list[int], small: int = SMALL, besides
         per = max(2, WIDE // len(open_))
         pivots = [p[0] for p in cuts(here, whole, per * len(open_), total)]
         # The intervals' own ends are pivots too, so every bucket lies in one interval or outside all.
-        ends = [e for lohi in open_ for e in lohi if e is not None]
-        spark = df.sparkSession
-        if ends:
-            both = spark.createDataFrame([(p,) for p in pivots + ends], f"k {kind.simpleString()}").distinct()
-            pivots = sorted_keys(both)
-        else:
-            pivots = dedup(pivots)
-        counted = here.select("k", bucket(pivots, kind, "k").alias("b"))
+        pivots = sorted_values(spark, {*pivots, *ends}, kind)
+        tops = spark.createDataFrame([(i, p) for i, p in enumerate(pivots)], T.StructType([T.StructField("b", T.IntegerType()), T.StructField("top", kind)]))
+        counted = keyed_bucket(here, [(p,) for p in pivots], whole, "b").join(F.broadcast(tops), "b", "left")
         sizes: dict[int, tuple[int, int]] = {}
-        is_end = " + ".join(["0", *(f"IF(b = {i} AND k = {literal(p, kind)}, 1, 0)" for i, p in enumerate(pivots))])
-        for r in counted.groupBy("b").agg(F.count("*").alias("n"), F.sum(F.expr(is_end)).alias("e")).collect():
+        for r in counted.groupBy("b").agg(F.count("*").alias("n"), F.count_if(F.col("k") == F.col("top")).alias("e")).collect():
             sizes[r["b"]] = (r["n"], r["e"])
         after: dict = {}
         for (lo, hi), (before, m, ranks) in open_.items():
@@ -153,6 +150,13 @@ def many(df: DataFrame, key: KeySpec, ks: list[int], small: int = SMALL, besides
     return Found(found, trace)
 
 
+def sorted_values(spark, keys: set, kind: T.DataType) -> list:
+    """Distinct keys in Spark's order, which knows where nulls and NaN go."""
+    if not keys:
+        return []
+    return sorted_keys(spark.createDataFrame([(k,) for k in keys], T.StructType([T.StructField("k", kind)])).distinct())
+
+
 def dedup(keys: list) -> list:
     return [k for i, k in enumerate(keys) if not i or k != keys[i - 1]]
 

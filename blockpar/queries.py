@@ -376,7 +376,7 @@ def f3(spark, d):
     return cascade_sort.every_kth(df, 16).select("o_orderkey", "idx")
 
 
-GAPS = "WITH r AS (SELECT o_totalprice, o_orderkey, row_number() OVER (ORDER BY o_totalprice, o_orderkey) AS at FROM orders), s AS (SELECT at // 4 AS idx, at // 16 AS gap FROM r WHERE at % 4 = 0) SELECT gap, min(idx) AS lo, max(idx) AS hi FROM s GROUP BY 1"
+GAPS = "WITH r AS (SELECT o_totalprice, o_orderkey, row_number() OVER (ORDER BY o_totalprice, o_orderkey) AS rk FROM orders), s AS (SELECT rk // 4 AS idx, rk // 16 AS gap FROM r WHERE rk % 4 = 0) SELECT gap, min(idx) AS lo, max(idx) AS hi FROM s GROUP BY 1"
 
 
 @query("f5_gap_ranges", GAPS)
