@@ -103,7 +103,9 @@ def signatures(texts: pa.Array, k: int = COORDINATES, shingle: int = SHINGLE) ->
         open_ &= np.isinf(best.reshape(n, k)).any(axis=1)
         low, high = np.where(open_, high, low), np.where(open_, high * 2, high)
         mine = np.flatnonzero(open_[doc])
-    return (mixed(value, 4) >> np.uint64(32)).astype(np.uint32).reshape(n, k), lens
+    sig = (mixed(value, 4) >> np.uint64(32)).astype(np.uint32).reshape(n, k)
+    sig[mass == 0] = 0
+    return sig, lens
 
 
 def signed(docs: DataFrame, key: str, text: str, k: int, bands: int, shingle: int) -> DataFrame:
