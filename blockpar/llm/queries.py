@@ -21,8 +21,7 @@ def domain():
 
 
 def op1_lm_scoring(spark, sf_dir):
-    docs = read(spark, sf_dir, "documents")
-    return lm_scoring.scores(docs, lm_scoring.grown(docs))
+    return lm_scoring.score(read(spark, sf_dir, "documents"))
 
 
 def op2_top_k_search(spark, sf_dir):

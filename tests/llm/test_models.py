@@ -52,25 +52,27 @@ def test_suffix_tree_is_a_distribution_and_beats_single_words(spark, awkward, no
             w = rng.choice(nxt[w])
         texts.append(" ".join(out))
     docs = frame(spark, [(i, t, "en") for i, t in enumerate(texts)])
-    tree = lm_scoring.grown(docs, depth=2)
-    flat = lm_scoring.grown(docs, depth=0)
-    bits = lambda m: lm_scoring.scores(docs, m).agg(F.sum("log_prob")).first()[0] / -len(texts) / 60 / math.log(2)
-    assert bits(tree) < 2.1 < 4 < bits(flat)
+    tree, ids = lm_scoring.grown(docs, depth=2)
+    flat, flat_ids = lm_scoring.grown(docs, depth=0)
+    bits = lambda m, i: lm_scoring.scores(i, m).agg(F.sum("log_prob")).first()[0] / -len(texts) / 60 / math.log(2)
+    assert bits(tree, ids) < 2.1 < 4 < bits(flat, flat_ids)
     words = np.arange(lm_scoring.FIRST, tree.width)
     for context in ([], [5], [5, 9]):
         chance = [math.exp(tree.score(np.array([*context, w]), np.array([len(context) + 1]))[0][-1]) for w in words]
         assert abs(sum(chance) - 1) < 0.02
-    odd = lm_scoring.scores(awkward, tree).collect()
+    odd = lm_scoring.scores(lm_scoring.encoded(awkward, "doc_id", "text", tree), tree).collect()
     assert len(odd) == awkward.count() and {r["log_prob"] for r in odd if r["doc_id"] in (100, 101, 102)} == {0.0}
-    empty = lm_scoring.grown(nothing)
-    assert lm_scoring.scores(nothing, empty).count() == 0 and lm_scoring.scores(awkward, empty).count() == awkward.count()
+    empty, ids = lm_scoring.grown(nothing)
+    assert lm_scoring.scores(ids, empty).count() == 0
+    assert lm_scoring.scores(lm_scoring.encoded(awkward, "doc_id", "text", empty), empty).count() == awkward.count()
+    assert lm_scoring.score(awkward).count() == awkward.count()
 
 
 def test_suffix_tree_counts_match_brute_force(spark):
     rng = random.Random(4)
     texts = [sentence(rng, 30) for _ in range(40)]
     docs = frame(spark, [(i, t, "en") for i, t in enumerate(texts)])
-    tree = lm_scoring.grown(docs, depth=1, share=1e-9, next_share=1e-9, divergence=-1e9)
+    tree, ids = lm_scoring.grown(docs, depth=1, share=1e-9, next_share=1e-9, divergence=-1e9)
     uni, pair, after = {}, {}, {}
     for t in texts:
         before = None
@@ -82,7 +84,7 @@ def test_suffix_tree_counts_match_brute_force(spark):
     total, v, kappa = sum(uni.values()), len(uni), lm_scoring.KAPPA
     name = {w: n if n >= 2 else "rare" for w, n in uni.items()}
     frequent = {w for w in uni if name[w] != "rare"}
-    got = {r["doc_id"]: r["log_prob"] for r in lm_scoring.scores(docs, tree).collect()}
+    got = {r["doc_id"]: r["log_prob"] for r in lm_scoring.scores(ids, tree).collect()}
     if len(frequent) == len(uni):  # no rare words: the closed form is short
         for i, t in enumerate(texts):
             want, before = 0.0, None
