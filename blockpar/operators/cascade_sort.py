@@ -100,7 +100,8 @@ def merged(t: Tree, mc: Machine, n: int, stage: int, level: int, items: DataFram
     counts = tagged.groupBy("node", "seg").pivot("child", [-1, *range(t.d)]).count().na.fill(0)
     base = Window.partitionBy("node").orderBy("seg").rowsBetween(Window.unboundedPreceding, -1)  # over a node's few segments
     before = counts.select("node", "seg", *(F.coalesce(F.sum(f"`{c}`").over(base), F.lit(0)).alias(f"b{c}") for c in [-1, *range(t.d)]))
-    inner = Window.partitionBy("node", "seg").orderBy("key", F.desc("child")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    # An old item stands before the new one that it is: a rank counts what is at most the key.
+    inner = Window.partitionBy("node", "seg").orderBy("key", "child").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     run = tagged.join(before, ["node", "seg"])
     run = run.select("node", "seg", "key", "child", *((F.col(f"b{c}") + F.sum(F.when(F.col("child") == c, 1).otherwise(0)).over(inner)).alias(f"r{c}") for c in [-1, *range(t.d)]))
     new = run.where("child >= 0").withColumn("idx", sum((F.col(f"r{c}") for c in range(t.d)), F.lit(0)))

@@ -36,6 +36,8 @@ def literal(value: object, kind: T.DataType) -> str:
         return f"CAST(NULL AS {name})"
     if isinstance(kind, T.StructType):
         return "named_struct(" + ", ".join(f"'{f.name}', {literal(v, f.dataType)}" for f, v in zip(kind.fields, value)) + ")"
+    if isinstance(kind, T.ArrayType):
+        return f"CAST(array({', '.join(literal(v, kind.elementType) for v in value)}) AS {name})"
     if isinstance(kind, (T.DoubleType, T.FloatType)):
         word = repr(float(value)) if math.isfinite(value) else {True: "NaN"}.get(value != value, "Infinity" if value > 0 else "-Infinity")
         return f"CAST('{word}' AS {name})"
