@@ -5,7 +5,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockpar.llm.common import hashes, mixed, owners, slices, sums, words_of
+from blockpar.llm.common import hashes, mixed, owners, slices, words_of
 
 
 def pieces(words: pa.Array, bits: int, orders: tuple[int, ...], whole: bool) -> tuple[np.ndarray, np.ndarray]:
