@@ -18,20 +18,25 @@ CANDIDATE = re.compile(
       (?P<email>[\w.+%-]{1,64}@[\w-]{1,63}(?:\.[\w-]{1,63}){1,6})
     | (?:password|passwd|pwd|token|secret|api[_-]?key|access[_-]?key)\s{0,3}[:=]\s{0,3}["']?(?P<secret>[^\s"',;]{4,128})
     | (?P<key>(?:AKIA|ASIA|ghp_|gho_|sk-|xox[bp]-)[\w-]{8,64})
-    | (?P<ip>\d{1,3}(?:\.\d{1,3}){3})(?![\w.]*\d)
-    | (?P<iban>[A-Z]{2}\d{2}(?:[ ]?[A-Z0-9]{4}){3,7}(?:[ ]?[A-Z0-9]{1,3})?)(?!\w)
-    | (?P<card>\d(?:[ -]?\d){12,18})(?![\w])
-    | (?P<ssn>\d{3}-\d{2}-\d{4})(?![\w])
-    | (?P<phone>(?:\+\d{1,3}[ .-]?)?(?:\(\d{2,4}\)|\d{2,4})[ .-]\d{3,4}[ .-]?\d{3,4})(?!\w)
-    | (?P<phone2>\+\d{8,15})(?!\w)
-    | (?P<hex>(?=[a-f]{0,40}\d)[0-9a-f]{16,128})(?!\w)
-    | (?P<other>\w{0,24}\d[\w.,:/-]{0,40})
+    | (?P<ip>\d{1,3}(?:\.\d{1,3}){3})(?![\w.]{0,40}\d)
+    | (?P<iban>[A-Z]{2}\d{2}(?:[ ]?[A-Z0-9]{4}){3,7}(?:[ ]?[A-Z0-9]{1,3})?)(?![\w@])
+    | (?P<card>\d(?:[ -]?\d){12,18})(?![\w@])
+    | (?P<ssn>\d{3}-\d{2}-\d{4})(?![\w@])
+    | (?P<phone>(?:\+\d{1,3}[ .-]?)?(?:\(\d{2,4}\)[ .-]?|\d{2,4}[ .-])\d{3,4}[ .-]?\d{3,4})(?![\w@])
+    | (?P<phone2>\+\d{8,15})(?![\w@])
+    | (?P<phone4>(?:\+\d{1,3}[ .-]?\d{1,3}|0\d{1,2})(?:[ .-]\d{2}){3,5})(?![\w@])
+    | (?P<hex>(?=[a-f]{0,40}\d)[0-9a-f]{16,128})(?![\w@])
+    | (?<!\d\.)(?P<phone5>\d{7,12})(?![\w@]|\.\d)
     ) | (?<!\w)(?P<phone3>\+\d{1,3}[ ]?\(\d{2,4}\)[ ]?\d{3,4}[ .-]?\d{3,4})(?!\w)""",
     re.X | re.I,
 )
+#: Any other word with a digit, which is looked for only between what CANDIDATE finds: it never hides a candidate of a kind.
+OTHER = re.compile(r"(?<![\w@])\w{0,24}\d[\w.,:/-]{0,40}")
+#: Digits alone that are written as national numbers often are: ten digits of the North American plan, or a leading zero.
+NATIONAL = re.compile(r"1?[2-9]\d\d[2-9]\d{6}|0\d{8,11}")
 #: What a text with a candidate must hold; a cheap scan leaves out all others.
 HINT = r"[0-9@]|(?i:password|passwd|pwd|token|secret|key)"
-SAME = {"phone2": "phone", "phone3": "phone", "key": "secret", "hex": "secret"}
+SAME = {"phone2": "phone", "phone3": "phone", "phone4": "phone", "phone5": "phone", "key": "secret", "hex": "secret"}
 KINDS = ("email", "phone", "ip", "card", "iban", "ssn", "secret", "other")
 TLDS = frozenset("com org net edu gov mil int info biz io co us uk de fr es it nl eu ch at be pl ru cn jp in br ca au se no fi dk ie pt mx ar".split())
 SECRET_STARTS = ("AKIA", "ASIA", "ghp_", "gho_", "sk-", "xox")
@@ -48,6 +53,8 @@ def luhn(digits: str) -> bool:
 def votes(kind: str, found: str, before: str, after: str) -> str:
     """One letter for each labeler: + personal, - not, 0 no opinion."""
     digits = re.sub(r"\D", "", found)
+    # digits alone are a phone number's only if they are grouped like one, or if the words before say so
+    bare = kind == "phone" and found == digits and not NATIONAL.fullmatch(found) and not FOR.search(before)
     # form: a strict pattern of the kind
     if kind == "email":
         form = "+" if re.fullmatch(r"[A-Za-z0-9][\w.+%-]*@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}", found, re.A) else "0"
@@ -56,7 +63,7 @@ def votes(kind: str, found: str, before: str, after: str) -> str:
     elif kind == "card":
         form = "+" if luhn(digits) else "0"
     elif kind == "phone":
-        form = "+" if found[0] == "+" or "(" in found else "0"
+        form = "-" if bare else "+" if found[0] == "+" or "(" in found else "0"
     elif kind in ("iban", "ssn"):
         form = "+"
     elif kind == "secret":
@@ -71,7 +78,7 @@ def votes(kind: str, found: str, before: str, after: str) -> str:
     elif kind == "card":
         gazetteer = "+" if digits[0] in "3456" else "-"
     elif kind == "phone":
-        gazetteer = "+" if found.startswith("+") and not found.startswith("+0") else "0"
+        gazetteer = "-" if bare else "+" if found.startswith("+") and not found.startswith("+0") else "0"
     elif kind == "secret":
         gazetteer = "+" if found.startswith(SECRET_STARTS) else "0"
     else:
@@ -81,15 +88,27 @@ def votes(kind: str, found: str, before: str, after: str) -> str:
     kinds = len(set(found))
     variety = "-" if kinds <= 3 else "+" if kinds >= 7 else "0"
     n = len(digits)
-    fits = {"email": 6 <= len(found) <= 100, "ip": 7 <= len(found) <= 15, "card": 13 <= n <= 19, "phone": 8 <= n <= 15, "iban": 15 <= len(found) <= 42, "ssn": n == 9, "secret": len(found) >= 8}.get(kind, False)
+    fits = {"email": 6 <= len(found) <= 100, "ip": 7 <= len(found) <= 15, "card": 13 <= n <= 19, "phone": 7 + (found != digits) <= n <= 15 and not bare, "iban": 15 <= len(found) <= 42, "ssn": n == 9, "secret": len(found) >= 8}.get(kind, False)
     return form + gazetteer + context + standing + variety + ("+" if fits else "-")
 
 
-def candidates(text: str):
-    """(start, end, kind, pattern) of every candidate; a pattern is all that the models see of it."""
+def matches(text: str):
+    """(name, start, end) of all that CANDIDATE finds, and of the other words with digits in the gaps, in order."""
+    last = 0
     for m in CANDIDATE.finditer(text):
         name = m.lastgroup
         a, b = m.span(name)
+        for o in OTHER.finditer(text, last, m.start()):
+            yield "other", *o.span()
+        yield name, a, b
+        last = b
+    for o in OTHER.finditer(text, last):
+        yield "other", *o.span()
+
+
+def candidates(text: str):
+    """(start, end, kind, pattern) of every candidate; a pattern is all that the models see of it."""
+    for name, a, b in matches(text):
         kind = SAME.get(name, name)
         found = text[a:b]
         if kind in ("email", "other", "secret"):

@@ -142,6 +142,40 @@ def test_personal_spans(spark, awkward, nothing):
     assert pii.spans(nothing, pii.train(nothing)).count() == 0 and pii.spans(awkward, pii.train(nothing)).count() == 0
 
 
+def test_personal_data_joined_to_other_digits_is_a_candidate():
+    for before, value, kind in [
+        ("1,", "john@x.com", "email"),
+        ("2024-01-05,", "jane@mail.com", "email"),
+        ("id7:", "ann@mail.com", "email"),
+        ("user1/", "ann.lee@mail.example.com", "email"),
+        ("host1:", "10.0.0.1", "ip"),
+        ("12:30:45,", "192.168.1.5", "ip"),
+        ("7,", "5551234567", "phone"),
+        ("id12 mail from ", "anna@x.com", "email"),
+        ("row3:", "(555)123-4567", "phone"),
+        ("a1/", "06 12 34 56 78", "phone"),
+        ("3,token=", "abcdef123456", "secret"),
+    ]:
+        found = [(a, b, k) for a, b, k, _ in pii.candidates(f"x {before}{value} and 9z")]
+        at = 2 + len(before)
+        assert (at, at + len(value), kind) in found and found[-1][2] == "other", (before, value, found)
+        assert all(x[1] <= y[0] for x, y in zip(found, found[1:]))
+    assert [k for _, _, k, _ in pii.candidates("on 2024-01-05 12:30 it was 0.12345678")] == ["other"] * 3
+
+
+def test_personal_spans_in_rows_of_values(spark):
+    plant = lambda i: ["ann%d@mail.com" % i, "192.168.%d.7" % i, "55523%05d" % i, "(555)123-%04d" % i][i % 4]
+    rows = [(i, f"{i},2024-01-05,{plant(i)},17{i:08d},x{i}", "en") for i in range(80)]
+    docs = frame(spark, rows)
+    got = {(r["doc_id"], r["span_start"], r["span_end"]) for r in pii.spans(docs, pii.train(docs)).collect()}
+    assert got == {(i, t.index(plant(i)), t.index(plant(i)) + len(plant(i))) for i, t, _ in rows}
+
+
+def test_many_joined_numbers_take_linear_time():
+    for piece in ("1.", "1,", "1:1.1.1.1.", "(12)", "12 ", "0 12-34."):
+        assert len(list(pii.candidates(piece * 30_000))) <= 30_000 * len(piece)
+
+
 def test_long_texts_without_spaces_take_linear_time():
     assert list(pii.candidates("a" * 400_000)) == []
     assert len(list(pii.candidates("1" * 200_000))) <= 200_000
