@@ -9,12 +9,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from blockpar.llm.common import few, hashes, mixed, owners, slices, words_of, written
-from blockpar.llm.components import buckets, components, spanning
+from blockpar.llm.components import buckets, components, root_of, spanning
 
-#: Coordinates of a signature; bands of it, each of COORDINATES / BANDS coordinates.
-COORDINATES, BANDS = 64, 16
-#: Documents are linked from this share of equal coordinates on, which estimates their weighted Jaccard similarity.
+#: Coordinates of a signature; bands of it, each of COORDINATES / BANDS coordinates. Bands of 3 meet with a chance of
+#: 1 - (1 - s ** 3) ** 32 at similarity s: 0.986 at the threshold, 0.997 at 0.55, over 0.999 at 0.6.
+COORDINATES, BANDS = 96, 32
+#: Documents are linked from this weighted Jaccard similarity on.
 THRESHOLD = 0.5
+#: Pairs whose share of equal coordinates is within so many standard errors below, above the threshold are decided by their words.
+BELOW, ABOVE = 3, 4
 #: Words in an element of a document. The weight of an element is the number of times it occurs.
 SHINGLE = 2
 
@@ -109,7 +112,7 @@ def signatures(texts: pa.Array, k: int = COORDINATES, shingle: int = SHINGLE) ->
 
 
 def signed(docs: DataFrame, key: str, text: str, k: int, bands: int, shingle: int) -> DataFrame:
-    """(k, sig, bands): a signature for every document that has words."""
+    """(k, sig, small, bands): a signature for every document that has words; small has the low byte of each coordinate."""
     kind = dict(docs.dtypes)[key]
     per = k // bands
 
@@ -126,13 +129,14 @@ def signed(docs: DataFrame, key: str, text: str, k: int, bands: int, shingle: in
                     [
                         b.column(0).slice(a, len(texts)).filter(keep),
                         pa.array([r.tobytes() for r in sig], pa.binary()),
+                        pa.array([r.tobytes() for r in sig.astype(np.uint8)], pa.binary()),
                         pa.FixedSizeListArray.from_arrays(pa.array(band.view(np.int64).ravel()), bands).cast(pa.list_(pa.int64())),
                     ],
-                    ["k", "sig", "bands"],
+                    ["k", "sig", "small", "bands"],
                 )
 
     rows = docs.where(F.col(key).isNotNull() & F.col(text).isNotNull()).select(F.col(key), F.col(text).cast("string"))
-    return rows.mapInArrow(sign, f"k {kind}, sig binary, bands array<bigint>")
+    return rows.mapInArrow(sign, f"k {kind}, sig binary, small binary, bands array<bigint>")
 
 
 def agreement(a: str, b: str, k: int):
@@ -147,45 +151,97 @@ def agreement(a: str, b: str, k: int):
 
 
 def links(sigs: DataFrame, k: int, threshold: float) -> DataFrame:
-    """sigs (k, sig, bands) -> links (a, b) that connect all documents which share a bucket of a band and are similar by their signatures.
+    """sigs (k, small, bands) -> pairs (a, b, sure) among the documents that share a bucket of a band.
 
-    Only members of shared buckets carry their signatures to them. Every member is compared with the first one, and all that
-    is not similar to that with all: nothing is dropped uncompared, and a bucket of near copies takes time in proportion.
+    The sure ones connect what is similar by signatures, ABOVE standard errors over the threshold. Of all pairs that these
+    don't connect within the bucket, those down to BELOW standard errors under it are given too, to be decided by words. Only members
+    of shared buckets carry a byte for each coordinate to them. Every member is compared with the first one, and all that is not
+    surely similar to that with all: nothing is dropped uncompared, and a bucket of near copies takes time in proportion.
     """
     bucketed = sigs.select("k", F.posexplode("bands").alias("band", "h"))
     shared = bucketed.groupBy("band", "h").agg(F.count("*").alias("n")).where("n > 1").select("band", "h")
-    members = bucketed.join(shared, ["band", "h"]).join(sigs.select("k", "sig"), "k").select("band", "h", "k", "sig")
+    members = bucketed.join(shared, ["band", "h"]).join(sigs.select("k", "small"), "k").select("band", "h", "k", "small")
     kind = dict(sigs.dtypes)["k"]
+    error = math.sqrt(threshold * (1 - threshold) * k)
+    low, high = threshold * k - BELOW * error, threshold * k + ABOVE * error
 
     def linked(batches):
         for table, lo, hi in buckets(batches):
-            sig = np.frombuffer(b"".join(table.column(3).slice(lo, hi - lo).to_pylist()), dtype=np.uint32).reshape(-1, k)
-            found = spanning(len(sig), lambda rows: np.stack([(sig == sig[i]).sum(axis=1) for i in rows.tolist()]) >= threshold * k)
+            sig = np.frombuffer(b"".join(table.column(3).slice(lo, hi - lo).to_pylist()), dtype=np.uint8).reshape(-1, k)
             names = table.column(2)
-            yield pa.RecordBatch.from_arrays([names.take(pa.array([lo + i for i, _ in found], pa.int64())).combine_chunks(), names.take(pa.array([lo + j for _, j in found], pa.int64())).combine_chunks()], ["a", "b"])
+
+            def equal(rows: np.ndarray) -> np.ndarray:
+                return np.stack([(sig == sig[i]).sum(axis=1) for i in rows.tolist()])
+
+            def pairs(i, j, sure: bool) -> pa.RecordBatch:
+                a, b = (names.take(pa.array(np.asarray(x, dtype=np.int64) + lo)).combine_chunks() for x in (i, j))
+                return pa.RecordBatch.from_arrays([a, b, pa.array(np.full(len(a), sure))], ["a", "b", "sure"])
+
+            found = spanning(len(sig), lambda rows: equal(rows) >= high)
+            yield pairs([i for i, _ in found], [j for _, j in found], True)
+            parent = np.arange(len(sig))
+            for i, j in found:
+                x, y = root_of(parent, i), root_of(parent, j)
+                parent[max(x, y)] = min(x, y)
+            group = np.array([root_of(parent, i) for i in range(len(sig))])
+            rest = np.flatnonzero(group != np.bincount(group).argmax())  # every pair of two groups has a member outside the largest
+            for i in range(0, len(rest), 256):
+                x, y = np.nonzero((equal(rest[i : i + 256]) >= low) & (group[rest[i : i + 256]][:, None] != group))
+                yield pairs(rest[i + x], y, False)
 
     ordered = members.repartition("band", "h").sortWithinPartitions("band", "h", "k")
-    return ordered.mapInArrow(linked, f"a {kind}, b {kind}")
+    return ordered.mapInArrow(linked, f"a {kind}, b {kind}, sure boolean")
+
+
+def verified(docs: DataFrame, pairs: DataFrame, key: str, text: str, threshold: float, shingle: int) -> DataFrame:
+    """The pairs (a, b) whose weighted Jaccard similarity is at least the threshold, by all their elements."""
+    kind = dict(docs.dtypes)[key]
+    named = pairs.select(F.col("a").alias("k")).union(pairs.select(F.col("b").alias("k"))).distinct()
+
+    def sets(batches):
+        for b in batches:
+            for a, texts in slices(b.column(1)):
+                element, layer, doc, _ = elements(texts, shingle)
+                at = mixed(element + layer * _C2, 5)
+                order = np.lexsort((at, doc))
+                parts = np.split(at[order], np.cumsum(np.bincount(doc, minlength=len(texts)))[:-1])
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(a, len(texts)), pa.array([x.tobytes() for x in parts], pa.binary())], ["k", "e"])
+
+    def jaccard(x: pd.Series, y: pd.Series) -> pd.Series:
+        out = np.zeros(len(x))
+        for i, (p, q) in enumerate(zip(x, y)):
+            p, q = np.frombuffer(p, dtype=np.uint64), np.frombuffer(q, dtype=np.uint64)
+            both = len(np.intersect1d(p, q, assume_unique=True))
+            out[i] = both / max(1, len(p) + len(q) - both)
+        return pd.Series(out)
+
+    rows = docs.where(F.col(text).isNotNull()).select(F.col(key).alias("k"), F.col(text).cast("string").alias("t")).join(named, "k", "left_semi")
+    sized = written(rows.mapInArrow(sets, f"k {kind}, e binary"), "elements")
+    both = pairs.join(sized.select(F.col("k").alias("a"), F.col("e").alias("ea")), "a").join(sized.select(F.col("k").alias("b"), F.col("e").alias("eb")), "b")
+    return both.where(F.pandas_udf(jaccard, "double")("ea", "eb") >= threshold).select("a", "b")
 
 
 def duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, k: int = COORDINATES, bands: int = BANDS, shingle: int = SHINGLE) -> DataFrame:
     """Result: key, duplicate_of, similarity; one row for each document that is to go, with the one of its group that stays.
 
-    The smallest key of a group stays. A group is a connected component of links; similarity is that of the two
-    documents of the row, by their signatures, and may be below the threshold where others link them. Documents of equal
+    The smallest key of a group stays. A group is a connected component of links, which near the threshold are decided by the
+    documents' words and else by signatures; similarity is that of the two documents of the row, by their signatures, and may be below the threshold where others link them. Documents of equal
     words are one document in the banded join, so any number of copies costs one row each. Null keys, null texts and texts
     without letters or digits are in no group. Rows that repeat a key and words are one document; of a repeated key with other
     words, one row stands for it (the largest signature). Other columns are ignored. An empty table gives no rows.
     """
     sigs = written(signed(docs, key, text, k, bands, shingle), "signatures")
     # Equal signatures: copies, tied to the smallest key by one row each.
-    same = sigs.groupBy("sig").agg(F.min("k").alias("k"), F.first("bands").alias("bands"))
+    same = sigs.groupBy("sig").agg(F.min("k").alias("k"), F.first("small").alias("small"), F.first("bands").alias("bands"))
     same = written(same, "distinct-signatures")
     copies = sigs.select("k", "sig").join(same.select("sig", F.col("k").alias("a")), "sig").where("k != a")
     copies = copies.select("a", F.col("k").alias("b"))
-    one = same.groupBy("k").agg(F.max_by("bands", "sig").alias("bands"), F.max("sig").alias("sig")).select("k", "sig", "bands")
-    near = links(one, k, threshold)
-    roots = written(components(near.union(copies)), "roots")
+    one = same.groupBy("k").agg(F.max_by("bands", "sig").alias("bands"), F.max_by("small", "sig").alias("small")).select("k", "small", "bands")
+    near = written(links(one, k, threshold), "pairs")
+    sure = near.where("sure").select("a", "b")
+    unsure = near.where("not sure").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    close = verified(docs, written(unsure, "unsure"), key, text, threshold, shingle)
+    roots = written(components(sure.union(close).union(copies)), "roots")
     members = roots.where("node != root")
     sig = sigs.groupBy("k").agg(F.max("sig").alias("sig"))
     scored = members.join(sig.select(F.col("k").alias("node"), F.col("sig").alias("sa")), "node")

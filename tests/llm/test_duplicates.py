@@ -100,6 +100,28 @@ def test_near_and_exact_copies_are_found_and_others_left(spark, awkward, nothing
     assert near_dup.duplicates(nothing).count() == 0
 
 
+def test_pairs_near_the_threshold_are_found_as_by_brute_force(spark):
+    from collections import Counter
+
+    rng = random.Random(12)
+    word = lambda: "w%d" % rng.randrange(10**7)
+    rows, want = [], {}
+    for i in range(400):
+        base = [word() for _ in range(150)]
+        copy = list(base)
+        for j in rng.sample(range(150), rng.randrange(14, 38)):
+            copy[j] = word()
+        a, b = (Counter(zip(x, x[1:])) for x in (base, copy))
+        want[1000 + i] = sum((a & b).values()) / sum((a | b).values())
+        rows += [(i, " ".join(base), "en"), (1000 + i, " ".join(copy), "en")]
+    got = {r["doc_id"]: r["duplicate_of"] for r in near_dup.duplicates(frame(spark, rows)).collect()}
+    assert all(k - v == 1000 for k, v in got.items())
+    for lo, hi, least in ((0.5, 0.55, 0.94), (0.55, 0.6, 0.96), (0.6, 0.7, 0.98)):
+        near = [k for k, s in want.items() if lo <= s < hi]
+        assert len(near) > 30 and sum(k in got for k in near) >= least * len(near), (lo, len(near), sum(k in got for k in near))
+    assert not any(k in got for k, s in want.items() if s < 0.5)
+
+
 def test_embedding_recall_against_brute_force(spark):
     rng = np.random.default_rng(4)
     x = rng.standard_normal((300, 32))
