@@ -12,30 +12,31 @@ from pyspark.sql import functions as F
 
 from blockpar.llm.common import slices
 
-#: Every start is bound to the start of a word and every repetition has a limit, so time grows with the text's length only.
+#: Runs are taken whole, however long they are, and never given back (possessive), and each is entered at its start only: time grows with
+#: the text's length. Limits are those of the formats themselves; how long a find may be is for the length labeler to say.
 CANDIDATE = re.compile(
-    r"""(?<![\w@])(?:
-      (?P<email>[\w.+%-]{1,64}@[\w-]{1,63}(?:\.[\w-]{1,63}){1,6})
-    | (?:password|passwd|pwd|token|secret|api[_-]?key|access[_-]?key)\s{0,3}[:=]\s{0,3}["']?(?P<secret>[^\s"',;]{4,128})
-    | (?P<key>(?:AKIA|ASIA|ghp_|gho_|sk-|xox[bp]-)[\w-]{8,64})
-    | (?P<ip>\d{1,3}(?:\.\d{1,3}){3})(?![\w.]{0,40}\d)
+    r"""(?<![\w.+%-])(?P<email>[\w.+%-]++@[\w-]++(?:\.[\w-]++)++)
+    | (?<![^\W_])(?:password|passwd|pwd|token|secret|api[_-]?key|access[_-]?key)\s*+[:=]\s*+["']?(?P<secret>[^\s"',;]{4,}+)
+    | (?<![\w@])(?:
+      (?P<key>(?:AKIA|ASIA|ghp_|gho_|sk-|xox[bp]-)[\w-]{8,}+)
+    | (?<!\d\.)(?P<ip>\d{1,3}(?:\.\d{1,3}){3})(?!\d|\.\d)
     | (?P<iban>[A-Z]{2}\d{2}(?:[ ]?[A-Z0-9]{4}){3,7}(?:[ ]?[A-Z0-9]{1,3})?)(?![\w@])
     | (?P<card>\d(?:[ -]?\d){12,18})(?![\w@])
     | (?P<ssn>\d{3}-\d{2}-\d{4})(?![\w@])
     | (?P<phone>(?:\+\d{1,3}[ .-]?)?(?:\(\d{2,4}\)[ .-]?|\d{2,4}[ .-])\d{3,4}[ .-]?\d{3,4})(?![\w@])
     | (?P<phone2>\+\d{8,15})(?![\w@])
     | (?P<phone4>(?:\+\d{1,3}[ .-]?\d{1,3}|0\d{1,2})(?:[ .-]\d{2}){3,5})(?![\w@])
-    | (?P<hex>(?=[a-f]{0,40}\d)[0-9a-f]{16,128})(?![\w@])
+    | (?P<hex>(?=[a-f]*+\d)[0-9a-f]{16,}+)(?![\w@])
     | (?<!\d\.)(?P<phone5>\d{7,12})(?![\w@]|\.\d)
     ) | (?<!\w)(?P<phone3>\+\d{1,3}[ ]?\(\d{2,4}\)[ ]?\d{3,4}[ .-]?\d{3,4})(?!\w)""",
     re.X | re.I,
 )
 #: Any other word with a digit, which is looked for only between what CANDIDATE finds: it never hides a candidate of a kind.
-OTHER = re.compile(r"(?<![\w@])\w{0,24}\d[\w.,:/-]{0,40}")
+OTHER = re.compile(r"(?<![\w@])[^\W\d]*+\d[\w.,:/-]*+")
 #: Digits alone that are written as national numbers often are: ten digits of the North American plan, or a leading zero.
 NATIONAL = re.compile(r"1?[2-9]\d\d[2-9]\d{6}|0\d{8,11}")
-#: What a text with a candidate must hold; a cheap scan leaves out all others.
-HINT = r"[0-9@]|(?i:password|passwd|pwd|token|secret|key)"
+#: What a text with a candidate always holds; a cheap scan leaves out all others. Every alternative above has one of these.
+HINT = r"[@\p{Nd}]|(?i:password|passwd|pwd|token|secret|key|akia|asia|ghp_|gho_|sk-|xox[bp]-)"
 SAME = {"phone2": "phone", "phone3": "phone", "phone4": "phone", "phone5": "phone", "key": "secret", "hex": "secret"}
 KINDS = ("email", "phone", "ip", "card", "iban", "ssn", "secret", "other")
 TLDS = frozenset("com org net edu gov mil int info biz io co us uk de fr es it nl eu ch at be pl ru cn jp in br ca au se no fi dk ie pt mx ar".split())
@@ -67,7 +68,7 @@ def votes(kind: str, found: str, before: str, after: str) -> str:
     elif kind in ("iban", "ssn"):
         form = "+"
     elif kind == "secret":
-        form = "+" if re.fullmatch(r"[0-9a-fA-F]{16,128}|[A-Z0-9]{20}|[\w-]{20,64}", found) else "0"
+        form = "+" if re.fullmatch(r"[0-9a-fA-F]{16,}|[A-Z0-9]{20}|[\w-]{20,}", found) else "0"
     else:
         form = "-"
     # gazetteer: top-level domains, issuers of cards, address ranges, beginnings of keys
@@ -88,7 +89,7 @@ def votes(kind: str, found: str, before: str, after: str) -> str:
     kinds = len(set(found))
     variety = "-" if kinds <= 3 else "+" if kinds >= 7 else "0"
     n = len(digits)
-    fits = {"email": 6 <= len(found) <= 100, "ip": 7 <= len(found) <= 15, "card": 13 <= n <= 19, "phone": 7 + (found != digits) <= n <= 15 and not bare, "iban": 15 <= len(found) <= 42, "ssn": n == 9, "secret": len(found) >= 8}.get(kind, False)
+    fits = {"email": 6 <= len(found) <= 254, "ip": 7 <= len(found) <= 15, "card": 13 <= n <= 19, "phone": 7 + (found != digits) <= n <= 15 and not bare, "iban": 15 <= len(found) <= 42, "ssn": n == 9, "secret": len(found) >= 8}.get(kind, False)
     return form + gazetteer + context + standing + variety + ("+" if fits else "-")
 
 
@@ -114,6 +115,9 @@ def candidates(text: str):
         if kind in ("email", "other", "secret"):
             found = found.rstrip(".,:;-/")
             b = a + len(found)
+        if kind == "email":
+            found = found.lstrip(".+%-")
+            a = b - len(found)
         yield a, b, kind, kind + votes(kind, found, text[max(0, a - 32) : a], text[b : b + 1]) + str(min(9, len(found) // 4))
 
 
@@ -236,7 +240,11 @@ def spans(docs: DataFrame, model: SpanModel, key: str = "doc_id", text: str = "t
 
 
 def redacted(docs: DataFrame, model: SpanModel, text: str = "text", threshold: float = 0.5, length: str | None = None) -> DataFrame:
-    """All rows, with <KIND> in the text in place of each span; other columns as they are, but `length`, if given and present, is the new text's."""
+    """All rows, with <KIND> in the text in place of each span; other columns as they are, but `length`, if given and present, is the new text's.
+
+    Null and empty texts stay as they are, and so does their `length`; rows that repeat are changed alike; a null key doesn't matter. An empty
+    table gives no rows.
+    """
     at = docs.columns.index(text)
     size = docs.columns.index(length) if length in docs.columns else None
     known = dict(zip(model.patterns, model.chance(model.patterns).tolist()))

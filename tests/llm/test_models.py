@@ -209,3 +209,35 @@ def test_toxicity_is_learned_and_calibrated(spark, awkward, nothing):
 def test_isotonic_is_the_monotone_least_squares_fit():
     curve = toxicity.Isotonic(np.array([1.0, 2, 3, 4, 5]), np.array([0.0, 1, 0, 1, 1]))
     assert curve(np.array([0.0, 2.5, 9])).tolist() == [0.0, 0.5, 1.0]
+
+
+def test_long_secrets_go_whole_and_the_scan_before_leaves_nothing_out(spark):
+    rng = random.Random(31)
+    word = lambda n: "".join(rng.choice("abcXYZ0189") for _ in range(n))
+    rows, lost = [], []
+    for i, n in enumerate([180, 200, 5000] * 4):
+        value = [word(n), "sk-" + word(n), "0123456789abcdef" * (n // 16), word(n)][i // 3]
+        rows.append((i, f"{sentence(rng, 8)} {['password: ', '', '', 'token='][i // 3]}{value} {sentence(rng, 8)}", "en"))
+        lost.append(value)
+    train = rows + [(100 + i, f"{sentence(rng, 6)} password: {word(12)}x9 sk-{word(20)} {word(3)} {sentence(rng, 5)} version 4.{i} of 20{i}", "en") for i in range(80)]
+    model = pii.train(frame(spark, train))
+    clean = {r["doc_id"]: r["text"] for r in pii.redacted(frame(spark, rows), model).collect()}
+    for i, value in enumerate(lost):
+        assert value[-20:] not in clean[i] and "<SECRET>" in clean[i] and len(clean[i]) < 200, (i, clean[i][:300])
+
+
+def test_whatever_has_a_candidate_passes_the_scan_before(spark):
+    from hypothesis import given, settings
+    from hypothesis import strategies as st
+    from blockpar.llm.pii import CANDIDATE, HINT, OTHER
+    import pyarrow.compute as pc
+
+    bits = ["AKIA", "xoxb-", "ghp_", "sk-", "password", ": ", "=", "token", "api_key", "abcdefgh", "@", ".", "x", "com", "1", "٣", "+", "-", " ", "é", "ſecret", "K", "ey:"]
+
+    @settings(max_examples=400, deadline=None)
+    @given(st.lists(st.sampled_from(bits), max_size=12).map("".join))
+    def holds(text):
+        if CANDIDATE.search(text) or OTHER.search(text):
+            assert pc.match_substring_regex(pa.array([text]), HINT)[0].as_py(), text
+
+    holds()
