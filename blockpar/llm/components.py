@@ -34,13 +34,12 @@ def components(edges: DataFrame) -> DataFrame:
     """
     edges = edges.where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     edges = written(edges, "edges")
-    before = None
     while True:
         # Done when every node has one edge, to a node that has none of its own: stars around their smallest nodes.
-        state = edges.agg(F.count("*").alias("n"), F.sum(F.hash("a", "b").cast("bigint")).alias("h")).first()
-        if state == before or not state["n"]:
+        twice = edges.groupBy("a").count().where("count > 1").select("a")
+        chained = edges.join(edges.select(F.col("a").alias("b")), "b", "left_semi").select("a")
+        if not twice.unionByName(chained).take(1):
             break
-        before = state
         after = written(_star(_star(edges, True), False), "edges")
         drop_written(edges)
         edges = after
@@ -48,8 +47,25 @@ def components(edges: DataFrame) -> DataFrame:
     return edges.select(F.col("a").alias("node"), F.col("b").alias("root")).union(roots)
 
 
-def buckets(batches):
-    """Sorted batches whose first two columns name a bucket -> (table, first and last row of a bucket) for buckets of two rows or more.
+#: Members of a bucket that are compared in one task. Larger buckets are dealt to several tasks.
+HOT = 8192
+
+
+def dealt(members: DataFrame, most: int = HOT) -> DataFrame:
+    """members (k, n, ...), n the size of the row's bucket -> also part: any two members of a bucket have a part in common.
+
+    A bucket of up to `most` members is one part. A larger one is cut into shares by a hash of k, and each pair of shares is a part
+    of up to 2 * most members, so no task ever holds more than that, however many members a bucket has.
+    """
+    shares = F.ceil(F.col("n") / most).cast("bigint")
+    mine = F.pmod(F.xxhash64("k"), F.col("__shares"))
+    others = F.transform(F.sequence(F.lit(0).cast("bigint"), F.col("__shares") - 1), lambda j: F.least(j, F.col("__mine")) * F.col("__shares") + F.greatest(j, F.col("__mine")))
+    cut = members.withColumn("__shares", shares).withColumn("__mine", mine)
+    return cut.withColumn("part", F.explode(F.when(F.col("__shares") == 1, F.array(F.lit(0).cast("bigint"))).otherwise(others))).drop("__shares", "__mine")
+
+
+def buckets(batches, by: int = 2):
+    """Sorted batches whose first columns (`by` of them) name a bucket -> (table, first and last row of a bucket) for buckets of two rows or more.
 
     Only what may still go on is held: one bucket, and the batch that it ends in.
     """
@@ -60,14 +76,17 @@ def buckets(batches):
                 continue
             held.append(b)
             first, last = held[0], b
-            if all(first.column(i)[0].equals(last.column(i)[-1]) for i in (0, 1)):
+            if all(first.column(i)[0].equals(last.column(i)[-1]) for i in range(by)):
                 continue
         if not held:
             continue
         whole = pa.Table.from_batches(held).combine_chunks()
-        x, y = (np.asarray(whole.column(i)) for i in (0, 1))
-        cut = np.flatnonzero((x[1:] != x[:-1]) | (y[1:] != y[:-1])) + 1
-        end = len(x) if b is None else int(cut[-1])
+        new = np.zeros(max(0, whole.num_rows - 1), dtype=bool)
+        for i in range(by):
+            x = np.asarray(whole.column(i))
+            new |= x[1:] != x[:-1]
+        cut = np.flatnonzero(new) + 1
+        end = whole.num_rows if b is None else int(cut[-1])
         bounds = np.concatenate([[0], cut[cut < end], [end]])
         held = [] if b is None else whole.slice(end).to_batches()
         for s in np.flatnonzero(np.diff(bounds) > 1).tolist():

@@ -8,8 +8,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockpar.llm.common import few, hashes, mixed, owners, slices, words_of, written
-from blockpar.llm.components import buckets, components, root_of, spanning
+from blockpar.llm.common import drop_written, few, hashes, mixed, owners, slices, words_of, written
+from blockpar.llm.components import HOT, buckets, components, dealt, root_of, spanning
 
 #: Coordinates of a signature; bands of it, each of COORDINATES / BANDS coordinates. Bands of 3 meet with a chance of
 #: 1 - (1 - s ** 3) ** 32 at similarity s: 0.986 at the threshold, 0.997 at 0.55, over 0.999 at 0.6.
@@ -75,8 +75,8 @@ def thrown(element: np.ndarray, layer: np.ndarray, row: np.ndarray, cell: np.nda
     return np.repeat(row, n), np.repeat(cell, n) + (dart >> np.uint64(11)) * 2.0**-53, dart
 
 
-def signatures(texts: pa.Array, k: int = COORDINATES, shingle: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
-    """(signatures of 32-bit numbers, words of each text). A text without words has a row of zeros.
+def signatures(texts: pa.Array, k: int = COORDINATES, shingle: int = SHINGLE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(signatures of 32-bit numbers, words of each text, a number for its elements and their weights). A text without words has a row of zeros.
 
     The weights of a document's elements are areas under a line of rank. Unit cells of that area hold Poisson many darts, placed
     by hashes alone. Ranks up to theta are looked at, with theta such that about k ln k + 2 k darts are met; where a
@@ -108,18 +108,25 @@ def signatures(texts: pa.Array, k: int = COORDINATES, shingle: int = SHINGLE) ->
         mine = np.flatnonzero(open_[doc])
     sig = (mixed(value, 4) >> np.uint64(32)).astype(np.uint32).reshape(n, k)
     sig[mass == 0] = 0
-    return sig, lens
+    return sig, lens, content(element, layer, doc, n)
+
+
+def content(element: np.ndarray, layer: np.ndarray, doc: np.ndarray, n: int) -> np.ndarray:
+    """A 64-bit number for the elements and weights of each text, in any order."""
+    out = np.zeros(n, dtype=np.uint64)
+    np.add.at(out, doc, mixed(element + layer * _C2, 6))
+    return out.view(np.int64)
 
 
 def signed(docs: DataFrame, key: str, text: str, k: int, bands: int, shingle: int) -> DataFrame:
-    """(k, sig, small, bands): a signature for every document that has words; small has the low byte of each coordinate."""
+    """(k, t, w, sig, small, bands): a signature for every document that has words. t numbers its text, w its words; small has the low byte of each coordinate."""
     kind = dict(docs.dtypes)[key]
     per = k // bands
 
     def sign(batches):
         for b in batches:
             for a, texts in slices(b.column(1)):
-                sig, lens = signatures(texts, k, shingle)
+                sig, lens, content_of = signatures(texts, k, shingle)
                 has = lens > 0
                 band = np.zeros((len(lens), bands), dtype=np.uint64)
                 for j in range(k):
@@ -128,15 +135,18 @@ def signed(docs: DataFrame, key: str, text: str, k: int, bands: int, shingle: in
                 yield pa.RecordBatch.from_arrays(
                     [
                         b.column(0).slice(a, len(texts)).filter(keep),
+                        b.column(2).slice(a, len(texts)).filter(keep),
+                        pa.array(content_of[has]),
                         pa.array([r.tobytes() for r in sig], pa.binary()),
                         pa.array([r.tobytes() for r in sig.astype(np.uint8)], pa.binary()),
                         pa.FixedSizeListArray.from_arrays(pa.array(band.view(np.int64).ravel()), bands).cast(pa.list_(pa.int64())),
                     ],
-                    ["k", "sig", "small", "bands"],
+                    ["k", "t", "w", "sig", "small", "bands"],
                 )
 
-    rows = docs.where(F.col(key).isNotNull() & F.col(text).isNotNull()).select(F.col(key), F.col(text).cast("string"))
-    return rows.mapInArrow(sign, f"k {kind}, sig binary, small binary, bands array<bigint>")
+    t = F.col(text).cast("string")
+    rows = docs.where(F.col(key).isNotNull() & F.col(text).isNotNull()).select(F.col(key), t, F.xxhash64(t))
+    return rows.mapInArrow(sign, f"k {kind}, t bigint, w bigint, sig binary, small binary, bands array<bigint>")
 
 
 def agreement(a: str, b: str, k: int):
@@ -150,25 +160,27 @@ def agreement(a: str, b: str, k: int):
     return F.pandas_udf(share, "double")(F.col(a), F.col(b))
 
 
-def links(sigs: DataFrame, k: int, threshold: float) -> DataFrame:
+def links(sigs: DataFrame, k: int, threshold: float, hot: int = HOT) -> DataFrame:
     """sigs (k, small, bands) -> pairs (a, b, sure) among the documents that share a bucket of a band.
 
     The sure ones connect what is similar by signatures, ABOVE standard errors over the threshold. Of all pairs that these
     don't connect within the bucket, those down to BELOW standard errors under it are given too, to be decided by words. Only members
     of shared buckets carry a byte for each coordinate to them. Every member is compared with the first one, and all that is not
-    surely similar to that with all: nothing is dropped uncompared, and a bucket of near copies takes time in proportion.
+    surely similar to that with all: nothing is dropped uncompared, and a bucket of near copies takes time in proportion. A bucket
+    of more than `hot` members is dealt to tasks by pairs of shares.
     """
     bucketed = sigs.select("k", F.posexplode("bands").alias("band", "h"))
-    shared = bucketed.groupBy("band", "h").agg(F.count("*").alias("n")).where("n > 1").select("band", "h")
-    members = bucketed.join(shared, ["band", "h"]).join(sigs.select("k", "small"), "k").select("band", "h", "k", "small")
+    shared = bucketed.groupBy("band", "h").agg(F.count("*").alias("n")).where("n > 1")
+    members = bucketed.join(shared, ["band", "h"]).join(sigs.select("k", "small"), "k")
+    members = dealt(members, hot).select("band", "h", "part", "k", "small")
     kind = dict(sigs.dtypes)["k"]
     error = math.sqrt(threshold * (1 - threshold) * k)
     low, high = threshold * k - BELOW * error, threshold * k + ABOVE * error
 
     def linked(batches):
-        for table, lo, hi in buckets(batches):
-            sig = np.frombuffer(b"".join(table.column(3).slice(lo, hi - lo).to_pylist()), dtype=np.uint8).reshape(-1, k)
-            names = table.column(2)
+        for table, lo, hi in buckets(batches, 3):
+            sig = np.frombuffer(b"".join(table.column(4).slice(lo, hi - lo).to_pylist()), dtype=np.uint8).reshape(-1, k)
+            names = table.column(3)
 
             def equal(rows: np.ndarray) -> np.ndarray:
                 return np.stack([(sig == sig[i]).sum(axis=1) for i in rows.tolist()])
@@ -189,14 +201,14 @@ def links(sigs: DataFrame, k: int, threshold: float) -> DataFrame:
                 x, y = np.nonzero((equal(rest[i : i + 256]) >= low) & (group[rest[i : i + 256]][:, None] != group))
                 yield pairs(rest[i + x], y, False)
 
-    ordered = members.repartition("band", "h").sortWithinPartitions("band", "h", "k")
+    ordered = members.repartition("band", "h", "part").sortWithinPartitions("band", "h", "part")
     return ordered.mapInArrow(linked, f"a {kind}, b {kind}, sure boolean")
 
 
 def verified(docs: DataFrame, pairs: DataFrame, key: str, text: str, threshold: float, shingle: int) -> DataFrame:
-    """The pairs (a, b) whose weighted Jaccard similarity is at least the threshold, by all their elements."""
+    """The pairs (a, b) of documents (key and number of words) whose weighted Jaccard similarity is at least the threshold, by all their elements."""
     kind = dict(docs.dtypes)[key]
-    named = pairs.select(F.col("a").alias("k")).union(pairs.select(F.col("b").alias("k"))).distinct()
+    named = pairs.select("a.k").union(pairs.select("b.k")).distinct()
 
     def sets(batches):
         for b in batches:
@@ -205,7 +217,7 @@ def verified(docs: DataFrame, pairs: DataFrame, key: str, text: str, threshold:
                 at = mixed(element + layer * _C2, 5)
                 order = np.lexsort((at, doc))
                 parts = np.split(at[order], np.cumsum(np.bincount(doc, minlength=len(texts)))[:-1])
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(a, len(texts)), pa.array([x.tobytes() for x in parts], pa.binary())], ["k", "e"])
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(a, len(texts)), pa.array(content(element, layer, doc, len(texts))), pa.array([x.tobytes() for x in parts], pa.binary())], ["k", "w", "e"])
 
     def jaccard(x: pd.Series, y: pd.Series) -> pd.Series:
         out = np.zeros(len(x))
@@ -216,51 +228,78 @@ def verified(docs: DataFrame, pairs: DataFrame, key: str, text: str, threshold:
         return pd.Series(out)
 
     rows = docs.where(F.col(text).isNotNull()).select(F.col(key).alias("k"), F.col(text).cast("string").alias("t")).join(named, "k", "left_semi")
-    sized = written(rows.mapInArrow(sets, f"k {kind}, e binary"), "elements")
-    both = pairs.join(sized.select(F.col("k").alias("a"), F.col("e").alias("ea")), "a").join(sized.select(F.col("k").alias("b"), F.col("e").alias("eb")), "b")
-    return both.where(F.pandas_udf(jaccard, "double")("ea", "eb") >= threshold).select("a", "b")
+    sized = rows.mapInArrow(sets, f"k {kind}, w bigint, e binary")
+    wanted = pairs.select("a").union(pairs.select(F.col("b").alias("a"))).distinct()
+    # Of a key's several texts only those that are asked for, and one of those with equal words.
+    sized = sized.select(F.struct("k", "w").alias("a"), "e").join(wanted, "a", "left_semi").dropDuplicates(["a"])
+    sized = written(sized, "elements")
+    both = pairs.join(sized.withColumnRenamed("e", "ea"), "a").join(sized.select(F.col("a").alias("b"), F.col("e").alias("eb")), "b")
+    close = written(both.where(F.pandas_udf(jaccard, "double")("ea", "eb") >= threshold).select("a", "b"), "close")
+    drop_written(sized)
+    return close
+
+
+def grouped(docs: DataFrame, key: str, text: str, threshold: float, k: int, bands: int, shingle: int, hot: int) -> tuple[DataFrame, DataFrame]:
+    """(signatures, (node, root)): every document that is in a group of two or more, and the smallest one of its group.
+
+    A document is its key and its words: (k, w). So each text of a key that repeats is judged by itself.
+    """
+    sigs = written(signed(docs, key, text, k, bands, shingle), "signatures")
+    node = F.struct("k", "w")
+    # Equal words: copies, tied to the smallest one by one row each.
+    same = sigs.groupBy("w", "sig").agg(F.min("k").alias("k"), F.first("small").alias("small"), F.first("bands").alias("bands"))
+    same = written(same.select(node.alias("k"), "sig", "small", "bands"), "distinct-signatures")
+    copies = sigs.select("w", "sig", F.col("k").alias("own")).join(same.select(F.col("k.w").alias("w"), "sig", F.col("k").alias("a")), ["w", "sig"])
+    copies = copies.where("own != a.k").select("a", F.struct(F.col("own").alias("k"), F.col("a.w").alias("w")).alias("b"))
+    near = written(links(same.select("k", "small", "bands"), k, threshold, hot), "pairs")
+    sure = near.where("sure").select("a", "b")
+    unsure = written(near.where("not sure").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "unsure")
+    close = verified(docs, unsure, key, text, threshold, shingle)
+    roots = written(components(sure.union(close).union(copies)), "roots")
+    for t in (same, near, unsure, close):
+        drop_written(t)
+    return sigs, roots
 
 
-def duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, k: int = COORDINATES, bands: int = BANDS, shingle: int = SHINGLE) -> DataFrame:
+def duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, k: int = COORDINATES, bands: int = BANDS, shingle: int = SHINGLE, hot: int = HOT) -> DataFrame:
     """Result: key, duplicate_of, similarity; one row for each document that is to go, with the one of its group that stays.
 
     The smallest key of a group stays. A group is a connected component of links, which near the threshold are decided by the
     documents' words and else by signatures; similarity is that of the two documents of the row, by their signatures, and may be below the threshold where others link them. Documents of equal
     words are one document in the banded join, so any number of copies costs one row each. Null keys, null texts and texts
-    without letters or digits are in no group. Rows that repeat a key and words are one document; of a repeated key with other
-    words, one row stands for it (the largest signature). Other columns are ignored. An empty table gives no rows.
+    without letters or digits are in no group. Rows that repeat a key and words are one document; the same key with other
+    words is another one, so a key may be listed for one of its texts and stay for the others. Other columns are ignored. An empty table gives no rows.
     """
-    sigs = written(signed(docs, key, text, k, bands, shingle), "signatures")
-    # Equal signatures: copies, tied to the smallest key by one row each.
-    same = sigs.groupBy("sig").agg(F.min("k").alias("k"), F.first("small").alias("small"), F.first("bands").alias("bands"))
-    same = written(same, "distinct-signatures")
-    copies = sigs.select("k", "sig").join(same.select("sig", F.col("k").alias("a")), "sig").where("k != a")
-    copies = copies.select("a", F.col("k").alias("b"))
-    one = same.groupBy("k").agg(F.max_by("bands", "sig").alias("bands"), F.max_by("small", "sig").alias("small")).select("k", "small", "bands")
-    near = written(links(one, k, threshold), "pairs")
-    sure = near.where("sure").select("a", "b")
-    unsure = near.where("not sure").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    close = verified(docs, written(unsure, "unsure"), key, text, threshold, shingle)
-    roots = written(components(sure.union(close).union(copies)), "roots")
+    sigs, roots = grouped(docs, key, text, threshold, k, bands, shingle, hot)
     members = roots.where("node != root")
-    sig = sigs.groupBy("k").agg(F.max("sig").alias("sig"))
-    scored = members.join(sig.select(F.col("k").alias("node"), F.col("sig").alias("sa")), "node")
-    scored = scored.join(sig.select(F.col("k").alias("root"), F.col("sig").alias("sb")), "root")
-    return scored.select(F.col("node").alias(key), F.col("root").alias("duplicate_of"), agreement("sa", "sb", k).alias("similarity"))
+    sig = sigs.select(F.struct("k", "w").alias("node"), "sig").dropDuplicates(["node"])
+    scored = members.join(sig.withColumnRenamed("sig", "sa"), "node")
+    scored = scored.join(sig.select(F.col("node").alias("root"), F.col("sig").alias("sb")), "root")
+    return scored.select(F.col("node.k").alias(key), F.col("root.k").alias("duplicate_of"), agreement("sa", "sb", k).alias("similarity"))
 
 
-def without_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", **how) -> DataFrame:
+def without_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, k: int = COORDINATES, bands: int = BANDS, shingle: int = SHINGLE, hot: int = HOT) -> DataFrame:
     """The documents without those that `duplicates` lists, and one row of each key that repeats with equal words; columns as they are.
 
-    Rows without a key or without words stay.
+    What goes is named by its key and its text, so another text of the same key is not touched. Rows without a key or without
+    words stay, repeated or not. An empty table gives no rows.
     """
-    gone = written(duplicates(docs, key, text, **how).select(key), "gone")
-    n = gone.count()
-    kept = docs.join(few(gone, n), key, "left_anti").select(docs.columns) if n else docs
-    again = written(docs.where(F.col(key).isNotNull()).groupBy(key).count().where("count > 1").select(key), "repeated")
-    m = again.count()
+    sigs, roots = grouped(docs, key, text, threshold, k, bands, shingle, hot)
+    mine = F.struct("k", "w").alias("node")
+    texts = sigs.select(mine, "t")
+    lost = texts.join(roots.where("node != root").select("node"), "node", "left_semi")
+    # Several texts of equal words under one key: the one of the smallest number stands for them.
+    several = texts.groupBy("node").agg(F.min("t").alias("first"), F.max("t").alias("last")).where("first != last")
+    lost = lost.union(texts.join(several, "node").where("t != first").select("node", "t"))
+    gone = written(lost.select(F.col("node.k").alias(key), F.col("t").alias("__text")).distinct(), "gone")
+    again = written(sigs.groupBy("k", "t").count().where("count > 1").select(F.col("k").alias(key), F.col("t").alias("__text")), "repeated")
+    drop_written(roots)
+    drop_written(sigs)
+    kept, n, m = docs.withColumn("__text", F.xxhash64(F.col(text).cast("string"))), gone.count(), again.count()
+    if n:
+        kept = kept.join(few(gone, n), [key, "__text"], "left_anti")
     if not m:
-        return kept
-    once = kept.join(few(again, m), key, "left_anti").select(docs.columns)
-    twice = kept.join(few(again, m), key, "left_semi").select(docs.columns)
-    return once.unionByName(twice.dropDuplicates([key, text]))
+        return kept.select(docs.columns)
+    once = kept.join(few(again, m), [key, "__text"], "left_anti").select(docs.columns)
+    twice = kept.join(few(again, m), [key, "__text"], "left_semi").dropDuplicates([key, text]).select(docs.columns)
+    return once.unionByName(twice)
