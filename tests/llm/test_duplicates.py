@@ -6,7 +6,7 @@ import numpy as np
 import pyarrow as pa
 
 from blockpar.llm import embedding_dup, near_dup
-from blockpar.llm.components import components, spanning
+from blockpar.llm.components import components, dealt, spanning
 
 from .conftest import frame, sentence
 
@@ -49,7 +49,7 @@ def test_signatures_estimate_weighted_jaccard():
     texts = []
     for share in (0.0, 0.05, 0.2, 0.5):
         texts.append(" ".join(w if rng.random() >= share else "zz%d" % rng.randrange(10**6) for w in base))
-    sig, _ = near_dup.signatures(pa.array(texts), k=1024, shingle=1)
+    sig, *_ = near_dup.signatures(pa.array(texts), k=1024, shingle=1)
 
     def jaccard(x, y):
         from collections import Counter
@@ -65,10 +65,10 @@ def test_signatures_estimate_weighted_jaccard():
 def test_signature_does_not_depend_on_the_batch():
     rng = random.Random(6)
     texts = [sentence(rng, n) for n in (1, 2, 5, 50, 3000)] + ["", None]
-    all_, lens = near_dup.signatures(pa.array(texts))
+    all_, lens, words = near_dup.signatures(pa.array(texts))
     for i, t in enumerate(texts):
-        one, _ = near_dup.signatures(pa.array([t], pa.string()))
-        assert (one[0] == all_[i]).all()
+        one, _, same = near_dup.signatures(pa.array([t], pa.string()))
+        assert (one[0] == all_[i]).all() and same[0] == words[i]
     assert lens.tolist() == [1, 2, 5, 50, 3000, 0, 0] and not all_[5].any()
 
 
@@ -139,3 +139,82 @@ def test_embedding_recall_against_brute_force(spark):
     cos = unit @ unit.T
     assert all(cos[k, r] > 0.9 for k, r in root.items() if k < 900)
     assert embedding_dup.duplicates(df.limit(0)).count() == 0
+
+
+def all_pairs(rows, threshold):
+    """Groups by brute force: every pair of texts, weighted Jaccard of word pairs, union-find; (key, key of its group that stays)."""
+    from collections import Counter
+
+    shingles = lambda t: Counter(zip(t.split(), t.split()[1:]))
+    bags = [(k, shingles(t)) for k, t, _ in rows]
+    parent = {k: k for k, _ in bags}
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for (i, a), (j, b) in itertools.combinations(bags, 2):
+        if sum((a & b).values()) >= threshold * sum((a | b).values()):
+            x, y = sorted((find(i), find(j)))
+            parent[y] = x
+    return {(k, find(k)) for k in parent if find(k) != k}
+
+
+def test_groups_match_all_pairs_whether_buckets_are_dealt_or_not(spark):
+    rng = random.Random(21)
+    rows = []
+    for i in range(30):
+        base = [f"w{rng.randrange(10**6)}" for _ in range(120)]
+        for c in range(rng.randrange(1, 9)):
+            copy = list(base)
+            for j in rng.sample(range(120), 4 * c):
+                copy[j] = f"w{rng.randrange(10**6)}"
+            rows.append((len(rows), " ".join(copy), "en"))
+    docs = frame(spark, rows)
+    want = all_pairs(rows, near_dup.THRESHOLD)
+    whole = {(r["doc_id"], r["duplicate_of"]) for r in near_dup.duplicates(docs).collect()}
+    cut = {(r["doc_id"], r["duplicate_of"]) for r in near_dup.duplicates(docs, hot=3).collect()}
+    assert whole == cut and len(whole ^ want) <= 0.03 * len(want)
+
+
+def test_dealt_members_meet_in_some_part(spark):
+    from pyspark.sql import functions as F
+
+    members = spark.range(40).select(F.col("id").alias("k"), F.lit(40).alias("n"))
+    parts = {}
+    for r in dealt(members, 7).collect():
+        parts.setdefault(r["part"], set()).add(r["k"])
+    assert all(any({a, b} <= p for p in parts.values()) for a, b in itertools.combinations(range(40), 2))
+    assert max(map(len, parts.values())) < 40 and {r["part"] for r in dealt(members, 40).collect()} == {0}
+
+
+def test_a_repeated_key_loses_only_the_text_that_is_a_copy(spark):
+    rng = random.Random(22)
+    w, u = sentence(rng, 80), sentence(rng, 80) + " unique"
+    kept = near_dup.without_duplicates(frame(spark, [(1, w, "en"), (5, w, "en"), (5, u, "en"), (6, u + "!", "en"), (7, w, "en"), (7, w.replace(" ", "  "), "fr")]))
+    assert sorted((r["doc_id"], r["text"]) for r in kept.collect()) == [(1, w), (5, u)]
+    same = near_dup.without_duplicates(frame(spark, [(9, w, "en"), (9, w + " .", "en"), (9, w, "en")]))
+    assert same.count() == 1
+
+
+def test_embedding_pairs_match_brute_force_in_hot_buckets_too(spark):
+    rng = np.random.default_rng(9)
+    x = rng.standard_normal((60, 16))
+    v = np.concatenate([x, *(x[:20] + rng.standard_normal((20, 16)) * s for s in (0.02, 0.05, 0.08))]).astype(np.float32)
+    df = spark.createDataFrame([(i, [float(y) for y in r]) for i, r in enumerate(v)], "vec_id bigint, embedding array<float>")
+    unit = v / np.linalg.norm(v, axis=1)[:, None]
+    parent = list(range(len(v)))
+
+    def find(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    for i, j in zip(*np.nonzero(unit @ unit.T >= 0.95)):
+        a, b = sorted((find(int(i)), find(int(j))))
+        parent[b] = a
+    want = {(i, find(i)) for i in range(len(v)) if find(i) != i}
+    for hot in (8192, 2):
+        got = {(r["vec_id"], r["duplicate_of"]) for r in embedding_dup.duplicates(df, recall=0.9999, hot=hot).collect()}
+        assert got == want
