@@ -6,10 +6,10 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from blockpar.functions.lookup import bucket
+from blockpar.operators.order import cuts, keyed_bucket, parts_of
 from blockpar.plans.cost import merge_fan_out
 from blockpar.plans.machine import KeySpec, Machine
-from blockpar.sources.io import written
+from blockpar.sources.io import drop_written, written
 
 
 @dataclass(frozen=True)
@@ -132,7 +132,9 @@ def sort(df: DataFrame, key: KeySpec, mc: Machine, pipelined: bool = True, n: in
     else:
         root = leaf
         for _ in range(t.height):
-            root = level_merge(root, t.d)
+            after = level_merge(root, t.d)
+            drop_written(root)
+            root = after
     names = key.names(df)
     return root.select(*(F.col(f"key.u.c{i}").alias(c) for i, c in enumerate(names)), (F.col("idx") - 1).cast("bigint").alias(name))
 
@@ -167,18 +169,18 @@ def cascade(leaf: DataFrame, t: Tree, mc: Machine, n: int, report: list | None)
 
 
 def level_merge(runs: DataFrame, d: int) -> DataFrame:
-    """Sorted runs (node, idx, key) merged d at a time: ranges of the key within each parent, so no task gets a whole run."""
-    parents = runs.select(F.floor(F.col("node") / d).alias("node"), "key")
-    cuts = [r["key"] for r in runs.where(F.col("idx") % 997 == 0).select("key").orderBy("key").collect()]
-    step = max(1, len(cuts) // 32)
-    ranged = parents.withColumn("range", bucket([tuple_of(c) for c in cuts[step - 1 :: step][:60]], runs.schema["key"].dataType, "key"))
+    """Sorted runs (node, idx, key) merged d at a time, each parent's in ranges of the key, so no task gets a whole run.
+
+    The ranges come from a sample that follows their number. A row's place is its range's offset in the parent and its number within the range.
+    """
+    flat = runs.select(F.floor(F.col("node") / d).alias("node"), "key.u.*", "key.leaf", "key.at")
+    names = [c for c in flat.columns if c != "node"]
+    key = KeySpec(tuple(names), ())
+    ranged = keyed_bucket(flat, cuts(flat.select(*names), key, parts_of(runs)), key, "range")
     counts = ranged.groupBy("node", "range").count()
-    base = Window.partitionBy("node").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
+    base = Window.partitionBy("node").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)  # over a node's few ranges
     before = counts.select("node", "range", F.coalesce(F.sum("count").over(base), F.lit(0)).alias("before"))
-    number = F.row_number().over(Window.partitionBy("node", "range").orderBy("key"))
+    number = F.row_number().over(Window.partitionBy("node", "range").orderBy(*key.order(flat.select(*names))))
     out = ranged.withColumn("local", number).join(F.broadcast(before), ["node", "range"])
-    return written(out.select("node", (F.col("before") + F.col("local")).cast("bigint").alias("idx"), "key"), "runs")
-
-
-def tuple_of(row):
-    return tuple(tuple_of(x) if hasattr(x, "asDict") else x for x in row)
+    u = F.struct(*names[:-2]).alias("u")
+    return written(out.select("node", (F.col("before") + F.col("local")).cast("bigint").alias("idx"), F.struct(u, "leaf", "at").alias("key")), "runs")

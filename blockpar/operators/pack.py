@@ -1,9 +1,9 @@
 """Packing: marked rows, scattered over the addresses, into dense ones."""
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from blockpar.operators.order import lookup_sql, offsets, with_layout, with_positions
+from blockpar.operators.order import numbered, pieces, with_positions, with_segment
 from blockpar.plans.machine import KeySpec, Machine
 
 
@@ -13,10 +13,8 @@ def pack(df: DataFrame, mark: Column, mc: Machine, n: int | None = None, pos: st
     A null mark is none.
     """
     n = df.count() if n is None else n
-    laid = with_layout(df, n, mc, pos).where(mark)
-    counts = {r["seg"]: r["count"] for r in laid.groupBy("seg").count().collect()}
-    local = F.row_number().over(Window.partitionBy("seg").orderBy(pos)) - 1
-    return laid.withColumn(name, (F.expr(lookup_sql(offsets(counts), "seg")) + local).cast("bigint")).drop("seg", "page", "block")
+    laid = with_segment(df, n, pieces(df, mc.p), pos).where(mark)
+    return numbered(laid, "__seg", [F.col(pos)], name).drop("__seg")
 
 
 def by_sort(df: DataFrame, mark: Column, pos: str = "pos", name: str = "packed") -> DataFrame:

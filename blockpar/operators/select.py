@@ -1,18 +1,20 @@
 """Exact selection by rank: the faithful rounds of medians, and a wide strategy of a few passes for any number of ranks at once."""
 
+from bisect import bisect_left
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from blockpar.operators.order import cuts, keyed_bucket
-from blockpar.plans.machine import KeySpec, Machine, literal
+from blockpar.functions.lookup import distinct_keys
+from blockpar.operators.order import coded, cuts, with_segment
+from blockpar.plans.machine import KeySpec, Machine
+from blockpar.sources.io import drop_written, written
 
 #: Candidates that are few enough to be ordered and read at once.
 SMALL = 20_000
-#: Pivots of one wide round.
-WIDE = 60
+#: Pivots of one wide round, and pivots for each rank at least.
+WIDE, PER_RANK = 60, 2
 
 
 @dataclass
@@ -29,11 +31,15 @@ def checked(ks: list[int], n: int) -> None:
             raise ValueError(f"rank {k} is not in 1..{n}")
 
 
-def inside(sql: str, low, high, kind) -> str:
-    """The candidates as an interval of keys, low excluded and high included: the table is filtered afresh, plans never nest."""
-    parts = [f"{sql} > {literal(low, kind)}"] if low is not None else []
-    parts += [f"{sql} <= {literal(high, kind)}"] if high is not None else []
-    return " AND ".join(parts) or "true"
+def flat(df: DataFrame, key: KeySpec, besides: tuple[str, ...] = ()) -> tuple[DataFrame, KeySpec]:
+    """The key's columns alone, as c0, c1, ...: nothing else is read."""
+    names = key.names(df, besides)
+    return df.select(*(F.col(c).alias(f"c{i}") for i, c in enumerate(names))), KeySpec(tuple(f"c{i}" for i in range(len(names))), ())
+
+
+def in_order(df: DataFrame) -> list[tuple]:
+    """All rows, ordered in one job; for few."""
+    return [tuple(k) for k in df.agg(F.sort_array(F.collect_list(F.struct(*df.columns)))).first()[0]]
 
 
 def segment_medians(df: DataFrame, key: KeySpec, seg: str = "seg") -> DataFrame:
@@ -44,125 +50,142 @@ def segment_medians(df: DataFrame, key: KeySpec, seg: str = "seg") -> DataFrame:
     return numbered.where(F.col("rn") == F.ceil(F.col("n") / 2)).select(seg, "k", "n")
 
 
-def rounds(df: DataFrame, key: KeySpec, k: int, mc: Machine, pos: str | None = None) -> Found:
-    """The k-th smallest by medians of segments: partition around the lower median of the p medians, keep the side that holds rank k.
+def middle(medians: list[tuple[tuple, int]]) -> tuple:
+    """The weighted lower median of (median, items of its segment), in order: a quarter of all items at least is on either side of it."""
+    total, at = sum(n for _, n in medians), 0
+    for k, n in medians:
+        at += n
+        if 2 * at >= total:
+            return k
+    return medians[-1][0]
+
 
-    Three counts a round (less, equal, greater), so equal keys end the search. Segments of a round are made by a hash of the
-    key, so no addresses are needed: any even cut serves the argument. At most p items are ordered outright. Two jobs a round.
+def rounds(df: DataFrame, key: KeySpec, k: int, mc: Machine, pos: str | None = None, small: int = SMALL) -> Found:
+    """The k-th smallest by medians of segments: partition around the weighted median of the p medians, keep the side that holds rank k.
+
+    Three counts a round (less, equal, greater), so equal keys end the search. With `pos`, the dense addresses, each processor keeps its
+    contiguous segment and what is left of it, and medians are weighted by that; without, segments are made by a hash of the
+    key: any cut serves the argument. Candidates are written whenever they have halved, so each round reads geometrically less.
+    From `small` candidates on the same rounds run on the driver.
     """
     n = df.count()
     checked([k], n)
-    keyed = df.select(key.struct(df, (pos,) if pos else ()).alias("k"))
-    kind, low, high, trace = keyed.schema["k"].dataType, None, None, []
-    while True:
-        here = keyed.where(inside("k", low, high, kind))
-        if n <= max(mc.p, 2):
-            got = [r["k"] for r in here.orderBy(F.col("k").asc_nulls_first()).collect()]
-            return Found({k: tuple(got[rank_in(k, trace) - 1])}, strip(trace))
-        seg = F.pmod(F.xxhash64("k"), F.lit(mc.p)).cast("int")
-        w = Window.partitionBy("seg")
-        numbered = here.select("k", seg.alias("seg")).withColumn("rn", F.row_number().over(w.orderBy(F.col("k").asc_nulls_first()))).withColumn("n", F.count("*").over(w))
-        medians = sorted_keys(numbered.where(F.col("rn") == F.ceil(F.col("n") / 2)).select("k"))
-        pivot = medians[(len(medians) - 1) // 2]
-        p = literal(pivot, kind)
-        less, equal, greater = here.agg(F.expr(f"count_if(k < {p})"), F.expr(f"count_if(k = {p})"), F.expr(f"count_if(k > {p})")).first()
-        rank = rank_in(k, trace)
-        trace.append((len(trace) + 1, n, less, equal, greater, rank > less + equal))
-        if rank <= less:
-            # The side below the pivot: its own largest key bounds it.
-            high = here.where(f"k < {p}").agg(F.max("k")).first()[0]
-            n = less
-        elif rank <= less + equal:
-            return Found({k: tuple(pivot)}, strip(trace))
+    here, whole = flat(df, key, (pos,) if pos else ())
+    if pos:
+        names = key.names(df, (pos,))
+        here = with_segment(df.select(*(F.col(c).alias(f"c{i}") for i, c in enumerate(names)), F.col(pos).alias("__pos")), n, mc.p, "__pos").drop("__pos")
+    else:
+        here = here.withColumn("__seg", F.pmod(F.xxhash64(*here.columns), F.lit(mc.p)).cast("int"))
+    aside, held, size, rank, trace = ("__seg",), None, n, k, []
+    while n > max(mc.p, 2, small):
+        medians = segment_medians(here, whole, "__seg").select("k", "n")
+        pivot = middle([(tuple(r["k"]), r["n"]) for r in medians.orderBy(F.col("k").asc_nulls_first()).collect()])
+        found = coded(here, [pivot], whole, "__code", aside)
+        row = found.groupBy(F.col("__code").alias("c")).count().collect()
+        less, equal, greater = (sum(r["count"] for r in row if r["c"] == c) for c in (0, 1, 2))
+        trace.append((len(trace) + 1, n, less, equal, greater))
+        if less < rank <= less + equal:
+            if held is not None:
+                drop_written(held)
+            return Found({k: pivot}, trace)
+        below = rank <= less
+        here = found.where(F.col("__code") == (0 if below else 2)).drop("__code")
+        n, rank = (less, rank) if below else (greater, rank - less - equal)
+        if 2 * n <= size:
+            after = written(here, "candidates")
+            if held is not None:
+                drop_written(held)
+            here, held, size = after, after, n
+    got = in_order(here.select(*whole.columns, "__seg"))
+    if held is not None:
+        drop_written(held)
+    return Found({k: on_driver(got, rank, mc, trace)}, trace)
+
+
+def on_driver(ordered: list[tuple], rank: int, mc: Machine, trace: list) -> tuple:
+    """The remaining rounds over few candidates (columns and segment, in order), by their places in the order; at most p are taken outright."""
+    places = distinct_keys([x[:-1] for x in ordered])
+    number, at = [], -1
+    for i, x in enumerate(ordered):
+        at += i == 0 or not distinct_keys([ordered[i - 1][:-1], x[:-1]])[1:] == []
+        number.append(at)
+    lo, hi = 0, len(ordered)
+    while hi - lo > max(mc.p, 2):
+        by: dict[int, list[int]] = {}
+        for i in range(lo, hi):
+            by.setdefault(ordered[i][-1], []).append(number[i])
+        pivot = middle(sorted((v[(len(v) - 1) // 2], len(v)) for v in by.values()))
+        less, most = bisect_left(number, pivot), bisect_left(number, pivot + 1)
+        trace.append((len(trace) + 1, hi - lo, max(less, lo) - lo, most - less, hi - most))
+        if rank <= less - lo:
+            hi = less
+        elif rank <= most - lo:
+            return places[pivot]
         else:
-            low, n = pivot, greater
-
-
-def rank_in(k: int, trace: list) -> int:
-    """The rank among the candidates that are left: what fell off below is taken away."""
-    return k - sum(t[2] + t[3] for t in trace if t[5])
-
+            rank, lo = rank - (most - lo), most
+    return places[number[lo + rank - 1]]
 
-def strip(trace: list) -> list[tuple[int, int, int, int, int]]:
-    return [t[:5] for t in trace]
 
-
-def sorted_keys(df: DataFrame) -> list:
-    return [r["k"] for r in df.orderBy(F.col("k").asc_nulls_first()).collect()]
-
-
-def many(df: DataFrame, key: KeySpec, ks: list[int], small: int = SMALL, besides: tuple[str, ...] = ()) -> Found:
+def many(df: DataFrame, key: KeySpec, ks: list[int], small: int = SMALL, besides: tuple[str, ...] = (), rows: int | None = None) -> Found:
     """The keys of all given ranks in a few passes, without any shuffle of rows.
 
-    Each pass counts the rows between pivots that were sampled from the intervals still open, for all ranks at once; each rank keeps the
-    one interval that holds it. When the open intervals hold at most `small` rows together, those are ordered and read.
+    Each pass counts the rows between pivots that were sampled from the intervals still open, and those equal to a pivot, for all ranks at once;
+    each rank keeps the one interval that holds it. What is left is written when it has halved, and when the open
+    intervals hold at most `small` rows together, those are ordered and read.
     """
-    keyed = df.select(key.struct(df, besides).alias("k"))
-    kind = keyed.schema["k"].dataType
-    n = keyed.count()
+    here, whole = flat(df, key, besides)
+    n = here.count() if rows is None else rows
     ks = sorted(set(ks))
     checked(ks, n)
-    open_ = {(None, None): (0, n, ks)}  # interval -> (rows before it, rows in it, ranks in it)
     found: dict[int, tuple] = {}
     trace: list[tuple[int, int, int, int, int]] = []
-    whole = KeySpec(("k",), ())
-    spark = df.sparkSession
-    while open_:
-        total = sum(m for _, m, _ in open_.values())
-        # Disjoint intervals: their ends, in order, make each of them one bucket.
-        ends = sorted_values(spark, {e for lohi in open_ for e in lohi if e is not None}, kind)
-        wanted = [0 if lo is None else index(ends, lo) + 1 for lo, _ in open_]
-        here = keyed_bucket(keyed, [(e,) for e in ends], whole, "b").where(F.col("b").isin(wanted)).select("k")
-        if total <= small:
-            got = sorted_keys(here)
-            at = 0
-            for (before, m, ranks) in sorted(open_.values()):
-                found |= {k: tuple(got[at + k - before - 1]) for k in ranks}
-                at += m
-            break
-        per = max(2, WIDE // len(open_))
-        pivots = [p[0] for p in cuts(here, whole, per * len(open_), total)]
-        # The intervals' own ends are pivots too, so every bucket lies in one interval or outside all.
-        pivots = sorted_values(spark, {*pivots, *ends}, kind)
-        tops = spark.createDataFrame([(i, p) for i, p in enumerate(pivots)], T.StructType([T.StructField("b", T.IntegerType()), T.StructField("top", kind)]))
-        counted = keyed_bucket(here, [(p,) for p in pivots], whole, "b").join(F.broadcast(tops), "b", "left")
-        sizes: dict[int, tuple[int, int]] = {}
-        for r in counted.groupBy("b").agg(F.count("*").alias("n"), F.count_if(F.col("k") == F.col("top")).alias("e")).collect():
-            sizes[r["b"]] = (r["n"], r["e"])
-        after: dict = {}
-        for (lo, hi), (before, m, ranks) in open_.items():
-            first = 0 if lo is None else index(pivots, lo) + 1
-            last = len(pivots) if hi is None else index(pivots, hi)
-            at = before
-            for b in range(first, last + 1):
-                size, equal = sizes.get(b, (0, 0))
-                mine = [k for k in ranks if at < k <= at + size]
-                top = pivots[b] if b < len(pivots) else hi
-                for k in mine:
-                    if b < len(pivots) and k > at + size - equal:
-                        found[k] = tuple(pivots[b])
-                rest = [k for k in mine if k not in found]
-                if rest:
-                    after[(pivots[b - 1] if b else lo, top)] = (at, size, rest)
-                at += size
-        trace.append((len(trace) + 1, total, 0, total - sum(m for _, m, _ in after.values()), sum(m for _, m, _ in after.values())))
-        open_ = after
+    held, size, total, turn = None, n, n, 0
+    open_ = [(0, n, ks)] if ks else []  # (rows before the interval, rows in it, ranks in it), in order; `here` holds these rows only
+    befores: list[tuple] | None = None  # the pivots between the intervals
+    while open_ and total > small:
+        # A sample of the candidates serves all intervals: larger ones get more pivots. The old pivots keep them apart.
+        sampled = cuts(here, whole, max(WIDE, PER_RANK * len(ks)), total, seed=5 + turn)
+        pivots = in_spark_order(here, {*sampled, *(befores or [])}) if befores else sampled
+        placed = coded(here, pivots, whole, "__code")
+        counts = {r["__code"]: r["count"] for r in placed.groupBy("__code").count().collect()}
+        # Intervals hold all rows of `here`, and none lies across an old pivot: their rows follow each other in the order of codes.
+        starts, left = iter(open_), []
+        before, m, ranks = next(starts)
+        at = 0
+        for c in sorted(counts):
+            if at >= m:
+                before, m, ranks = next(starts)
+                at = 0
+            inside = [k for k in ranks if before + at < k <= before + at + counts[c]]
+            if inside and c % 2:
+                found |= {k: pivots[c // 2] for k in inside}
+            elif inside:
+                left.append((c, before + at, counts[c], inside))
+            at += counts[c]
+        kept = sum(x[2] for x in left)
+        trace.append((len(trace) + 1, total, 0, total - kept, kept))
+        here = placed.where(F.col("__code").isin([x[0] for x in left])).drop("__code")
+        open_ = [x[1:] for x in left]
+        befores = [pivots[j] for x in left for j in (x[0] // 2 - 1, x[0] // 2) if 0 <= j < len(pivots)]
+        total, turn = kept, turn + 1
+        if left and 2 * total <= size:
+            after = written(here, "candidates")
+            if held is not None:
+                drop_written(held)
+            here, held, size = after, after, total
+    if open_:
+        got, at = in_order(here), 0
+        for before, m, ranks in open_:
+            found |= {k: got[at + k - before - 1] for k in ranks}
+            at += m
+    if held is not None:
+        drop_written(held)
     return Found(found, trace)
 
 
-def sorted_values(spark, keys: set, kind: T.DataType) -> list:
+def in_spark_order(df: DataFrame, keys: set[tuple]) -> list[tuple]:
     """Distinct keys in Spark's order, which knows where nulls and NaN go."""
-    if not keys:
-        return []
-    return sorted_keys(spark.createDataFrame([(k,) for k in keys], T.StructType([T.StructField("k", kind)])).distinct())
-
-
-def dedup(keys: list) -> list:
-    return [k for i, k in enumerate(keys) if not i or k != keys[i - 1]]
-
-
-def index(pivots: list, key) -> int:
-    return pivots.index(key)
+    return distinct_keys(in_order(df.sparkSession.createDataFrame(list(keys), df.schema)))
 
 
 def kth(df: DataFrame, key: KeySpec, k: int, mc: Machine, strategy: str = "wide", besides: tuple[str, ...] = ()) -> DataFrame:

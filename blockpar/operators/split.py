@@ -5,40 +5,50 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from blockpar.functions.lookup import bucket
-from blockpar.operators.order import lookup_sql, offsets, with_layout
+from blockpar.operators.order import lookup_sql, offsets, pieces, with_segment
 from blockpar.operators.scan import vector_exclusive
 from blockpar.plans.machine import KeySpec, Machine, literal
 
 #: Segment and bucket counts that are broadcast at most.
 BROADCAST_COUNTS = 1_000_000
+#: Those that pass through the driver at most.
+DRIVER_COUNTS = 10_000
 
 
-def bucketed(df: DataFrame, column: str, pivots: list) -> DataFrame:
-    """Adds bucket: the number of pivots strictly below the key. The first is everything up to the first pivot, the last all above the last one."""
+def bucketed(df: DataFrame, column: str, pivots: list, name: str = "bucket") -> DataFrame:
+    """Adds bucket (under the given name): the number of pivots strictly below the key. The first is everything up to the first pivot, the last all above the last one."""
     kind = df.schema[column].dataType
-    return df.withColumn("bucket", bucket(sorted(pivots), kind, f"`{column}`"))
+    return df.withColumn(name, bucket(sorted(pivots), kind, f"`{column}`"))
 
 
 def local_counts(laid: DataFrame) -> DataFrame:
     return laid.groupBy("seg", "bucket").agg(F.count("*").alias("n"))
 
 
-def by_pivots(df: DataFrame, column: str, pivots: list, mc: Machine, n: int | None = None, pos: str = "pos") -> DataFrame:
+def by_pivots(df: DataFrame, column: str, pivots: list, mc: Machine, n: int | None = None, pos: str = "pos", name: str = "bucket", to: str = "dest") -> DataFrame:
     """Adds bucket and dest, the row's address after partitioning; rows of a bucket keep their order.
 
-    dest = rows of earlier buckets + rows of this bucket in earlier segments + earlier ones in the own segment. The rows themselves
-    are shuffled once, by segment and bucket; counts are p * d numbers.
+    dest = rows of earlier buckets + rows of this bucket in earlier segments + earlier ones in the own segment. Counting the segments' buckets
+    gives the sizes too; the rows themselves are shuffled once, by segment and bucket. Columns of df that are called like the new ones are replaced.
     """
     n = df.count() if n is None else n
-    laid = bucketed(with_layout(df, n, mc, pos), column, pivots)
-    before = vector_exclusive(local_counts(laid)).select("seg", "bucket", "before")
-    if mc.p * (len(pivots) + 1) <= BROADCAST_COUNTS:
-        before = F.broadcast(before)
-    sizes = {r["bucket"]: r["count"] for r in laid.groupBy("bucket").count().collect()}
-    base = F.expr(lookup_sql(offsets(sizes), "bucket"))
-    local = F.row_number().over(Window.partitionBy("seg", "bucket").orderBy(pos)) - 1
-    out = laid.withColumn("__local", local).join(before, ["seg", "bucket"])
-    return out.withColumn("dest", (base + F.col("before") + F.col("__local")).cast("bigint")).drop("seg", "page", "block", "before", "__local")
+    laid = with_segment(bucketed(df, column, pivots, "__bucket"), n, pieces(df, mc.p), pos)
+    counts = laid.groupBy(F.col("__seg").alias("seg"), F.col("__bucket").alias("bucket")).agg(F.count("*").alias("n"))
+    rows = pieces(df, mc.p) * (len(pivots) + 1)
+    if rows <= DRIVER_COUNTS:  # a small table of numbers: added up here, and looked up by row
+        base, total = {}, 0
+        for r in sorted(counts.collect(), key=lambda r: (r["bucket"], r["seg"])):
+            base[r["seg"] * (len(pivots) + 1) + r["bucket"]] = total
+            total += r["n"]
+        laid = laid.withColumn("__base", F.expr(lookup_sql(base, f"(__seg * {len(pivots) + 1} + __bucket)")))
+    else:
+        sizes = counts.groupBy("bucket").agg(F.sum("n").alias("n"))
+        earlier = {r["bucket"]: r["n"] for r in sizes.collect()}
+        before = vector_exclusive(counts).select(F.col("seg").alias("__seg"), F.col("bucket").alias("__bucket"), (F.col("before") + F.expr(lookup_sql(offsets(earlier), "bucket"))).alias("__base"))
+        laid = laid.join(F.broadcast(before) if rows <= BROADCAST_COUNTS else before, ["__seg", "__bucket"])
+    local = F.row_number().over(Window.partitionBy("__seg", "__bucket").orderBy(pos)) - 1
+    out = laid.withColumn(to, (F.col("__base") + local).cast("bigint")).withColumn(name, F.col("__bucket"))
+    return out.drop("__seg", "__bucket", "__base")
 
 
 def bucket_sizes(df: DataFrame, column: str, pivots: list) -> DataFrame:

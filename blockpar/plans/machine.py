@@ -38,11 +38,23 @@ def literal(value: object, kind: T.DataType) -> str:
         return "named_struct(" + ", ".join(f"'{f.name}', {literal(v, f.dataType)}" for f, v in zip(kind.fields, value)) + ")"
     if isinstance(kind, T.ArrayType):
         return f"CAST(array({', '.join(literal(v, kind.elementType) for v in value)}) AS {name})"
+    # One literal each where SQL has one of just that type: fewer nodes to plan than a cast.
+    if isinstance(kind, T.LongType) and value > -(2**63):
+        return f"{value}L" if value >= 0 else f"(-{-value}L)"
+    if isinstance(kind, T.IntegerType) and value > -(2**31):
+        return str(int(value))
+    if isinstance(kind, T.DoubleType) and math.isfinite(value):
+        return f"{float(value)!r}D" if not math.copysign(1, value) < 0 else f"(-{-float(value)!r}D)"
+    if isinstance(kind, T.TimestampNTZType) and isinstance(value, datetime.datetime):
+        return f"TIMESTAMP_NTZ'{value}'"
     if isinstance(kind, (T.DoubleType, T.FloatType)):
         word = repr(float(value)) if math.isfinite(value) else {True: "NaN"}.get(value != value, "Infinity" if value > 0 else "-Infinity")
         return f"CAST('{word}' AS {name})"
     if isinstance(kind, T.StringType):
-        return "CAST(unhex('" + str(value).encode().hex() + "') AS STRING)"
+        plain = str(value)
+        if plain.isascii() and plain.isprintable() and "'" not in plain and "\\" not in plain:
+            return f"'{plain}'"
+        return "CAST(unhex('" + plain.encode().hex() + "') AS STRING)"
     if isinstance(kind, T.BinaryType):
         return f"unhex('{bytes(value).hex()}')"
     if isinstance(kind, T.BooleanType):

@@ -128,7 +128,7 @@ def b4(spark, d):
     import datetime
 
     df, n = orders_at(spark, d)
-    laid = split.bucketed(order.with_layout(df, n, MC), "o_orderdate", [datetime.datetime(y, 1, 1) for y in range(1996, 2002)])
+    laid = split.bucketed(order.with_segment(df, n, MC.p, name="seg"), "o_orderdate", [datetime.datetime(y, 1, 1) for y in range(1996, 2002)])
     return scan.vector_exclusive(split.local_counts(laid))
 
 
@@ -444,6 +444,7 @@ def g2(spark, d):
 
 
 DEST = "SELECT o_orderkey, row_number() OVER (ORDER BY (o_orderkey * 7919) % 104729, o_orderkey) - 1 AS dest FROM orders"
+MOVED = f"SELECT o_orderkey, dest, CAST(dest // size AS INTEGER) AS part, dest % size AS ordinal FROM ({DEST}), (SELECT (count(*) + 6) // 7 AS size FROM orders)"
 
 
 def shuffled(spark, d):
@@ -451,9 +452,20 @@ def shuffled(spark, d):
     return order.with_positions(df, KeySpec.of("h", "o_orderkey"), name="dest").select("o_orderkey", "dest")
 
 
-@query("g3_permute", DEST)
-def g3(spark, d):
-    return permute.apply(shuffled(spark, d), "dest", MC)
+for _how in ("move", "sort"):
+
+    @query(f"g3_permute_{_how}", MOVED)
+    def g3(spark, d, how=_how):
+        return permute.apply(shuffled(spark, d), "dest", MC, parts=7, how=how)
+
+
+@query("g3_inverse", "SELECT o_orderkey, row_number() OVER (ORDER BY o_orderkey) - 1 AS dest FROM orders")
+def g3_inverse(spark, d):
+    there = shuffled(spark, d)
+    numbered = order.with_positions(there, KeySpec.of("o_orderkey", ties=()), name="source")
+    back = permute.inverse(numbered.select("source", "dest"), "source", "dest")
+    moved = numbered.select("o_orderkey", F.col("dest").alias("source")).join(back, "source")
+    return permute.apply(moved, "dest", MC).select("o_orderkey", "dest")
 
 
 @query("g4_is_perm", "SELECT count(*) AS n, count(*) AS \"distinct\", CAST(0 AS BIGINT) AS least, count(*) - 1 AS most, true AS valid FROM orders")

@@ -39,12 +39,14 @@ def write_nowhere(df: DataFrame) -> None:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """Where all executors can read what any wrote: the session's spark.checkpoint.dir, or a folder of our own where none is set."""
+    """Where all executors can read what any wrote: the session's spark.checkpoint.dir. Only a local session without one gets a folder of its own."""
     at = spark.conf.get("spark.checkpoint.dir", None)
     if not at:
         there = spark.sparkContext._jsc.sc().getCheckpointDir()
         at = there.get() if there.isDefined() else None
     if not at:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="blockpar-"))
         at = spark.sparkContext._jsc.sc().getCheckpointDir().get()
     return at
