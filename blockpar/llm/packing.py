@@ -54,8 +54,8 @@ def differenced(sizes: np.ndarray, m: int) -> np.ndarray:
 
 
 def windows_of(sizes: np.ndarray, capacity: int) -> np.ndarray:
-    """The window of each item; as few windows as the total needs, and one more for as long as one is over the capacity."""
-    m = max(1, -(-int(sizes.sum()) // capacity))
+    """The window of each item; as few windows as the total needs and as items over half a window, and one more for as long as one is over the capacity."""
+    m = max(1, -(-int(sizes.sum()) // capacity), int((2 * sizes > capacity).sum()))
     while True:
         part = differenced(sizes, m)
         if np.bincount(part, weights=sizes, minlength=1).max() <= capacity:
