@@ -1,50 +1,19 @@
 """What the operators of this folder share: the shared folder, written tables, words as numbers."""
 
-import os
-import tempfile
-import uuid
-
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from blockpar.sources.io import drop_written, shared_folder, written  # noqa: F401
+
 #: Texts are tokenised in slices of about so many bytes, so that one batch of very long texts needs little memory.
 SLICE_BYTES = 4 << 20
 #: A side is broadcast only if it has at most so many rows of a few numbers each.
 BROADCAST_ROWS = 2_000_000
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share, as the session names it; a folder of our own only where none is set."""
-    at = spark.conf.get("spark.checkpoint.dir", None)
-    if not at:
-        there = spark.sparkContext._jsc.sc().getCheckpointDir()
-        at = there.get() if there.isDefined() else None
-    if not at:
-        at = tempfile.mkdtemp(prefix="blockpar-")
-        spark.sparkContext.setCheckpointDir(at)
-        at = spark.sparkContext._jsc.sc().getCheckpointDir().get()
-    return at
-
-
-def written(df: DataFrame, name: str) -> DataFrame:
-    """The rows as a table in the shared folder: it cuts the lineage and outlives any executor."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark).rstrip('/')}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def drop_written(df: DataFrame) -> None:
-    """Deletes the files of a table that `written` made, once nothing reads them any more."""
-    spark = df.sparkSession
-    for at in {os.path.dirname(f) for f in df.inputFiles()}:
-        path = spark._jvm.org.apache.hadoop.fs.Path(at)
-        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
-
-
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 

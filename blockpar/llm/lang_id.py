@@ -121,7 +121,11 @@ def identify(docs: DataFrame, model: Hierarchy, key: str = "doc_id", text: str =
 
 
 def accepted_only(docs: DataFrame, model: Hierarchy, text: str = "text", min_margin: float = 0.02) -> DataFrame:
-    """The rows that `identify` accepts, with all their columns as they are."""
+    """The rows that `identify` accepts, with all their columns as they are.
+
+    Null and empty texts and those without letters or digits go; so does every row where no row carries a language to learn from. Keys don't
+    matter: rows that repeat stay or go together. An empty table gives no rows.
+    """
     at = docs.columns.index(text)
 
     def kept(batches):
