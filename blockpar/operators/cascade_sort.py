@@ -6,7 +6,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from blockpar.operators.order import cuts, keyed_bucket, parts_of
+from blockpar.operators.order import cuts, keyed_bucket, lookup_sql, offsets, parts_of
 from blockpar.plans.cost import merge_fan_out
 from blockpar.plans.machine import KeySpec, Machine
 from blockpar.sources.io import drop_written, written
@@ -68,44 +68,90 @@ def leaf_sample(full: DataFrame, level: int, d: int, stage: int) -> DataFrame |
     return picked.select(F.lit(level).alias("level"), "node", (F.col("idx") / now).cast("bigint").alias("idx"), "key", F.col("idx").alias("at"), prev.cast("bigint").alias("prev"))
 
 
-def merged(t: Tree, mc: Machine, n: int, stage: int, level: int, items: DataFrame | None, ranks: DataFrame | None, below: DataFrame, own_sample: DataFrame | None) -> tuple[DataFrame, DataFrame, DataFrame]:
+def rebalance(items: DataFrame, size: int, name: str = "seg") -> DataFrame:
+    """Adds which processor of its node is responsible for each item (numbered from 1): contiguous segments of `size` items, the last one shorter."""
+    return items.withColumn(name, F.floor((F.col("idx") - 1) / max(1, size)).cast("bigint"))
+
+
+def fetch(items: DataFrame, ranks: DataFrame, child: DataFrame, size: int, d: int) -> DataFrame:
+    """(node, child, key, seg): what each segment of the node's items reads of the children's finer samples.
+
+    items (node, idx, key), ranks (node, idx, child, rank) of them in the children's samples of the stage before; child (node, child, idx, key,
+    rank), the finer samples with their ranks in the coarser ones. Every join is on equal (node, child, rank). A gap between two
+    coarser samples may be wanted by several segments; each takes what lies from its start to the next one's.
+    """
+    placed = rebalance(items, size)
+    starts = placed.where((F.col("idx") - 1) % size == 0).select("node", "seg", F.col("key").alias("start"))
+    bounds = starts.join(starts.select("node", (F.col("seg") - 1).alias("seg"), F.col("start").alias("stop")), ["node", "seg"], "left")
+    wanted = rebalance(ranks, size).select("node", "seg", "child", "rank").distinct()
+    everyone = items.sparkSession.range(d).select(F.col("id").alias("child"))
+    zero = items.select("node").distinct().crossJoin(F.broadcast(everyone)).select("node", F.lit(0).cast("bigint").alias("seg"), "child", F.lit(0).cast("bigint").alias("rank"))
+    wanted = wanted.unionByName(zero).distinct()
+    got = child.join(wanted, ["node", "child", "rank"]).join(bounds, ["node", "seg"])
+    got = got.where(((F.col("seg") == 0) | (F.col("key") >= F.col("start"))) & (F.col("stop").isNull() | (F.col("key") < F.col("stop"))))
+    return got.select("node", "child", "key", "seg")
+
+
+def merge_segments(tagged: DataFrame, d: int) -> DataFrame:
+    """tagged (node, child, key, seg), child -1 for the node's own old sample -> (node, child, key, idx, r-1, r0, r1, ...): d-way merges of all segments.
+
+    r of a child counts its items that are at most this key, r-1 those of the old sample. The place in the merged array is the sum of the ranks
+    in all children. An old item stands before the new one that it is.
+    """
+    every = [-1, *range(d)]
+    counts = tagged.groupBy("node", "seg").pivot("child", every).count().na.fill(0)
+    base = Window.partitionBy("node").orderBy("seg").rowsBetween(Window.unboundedPreceding, -1)  # over a node's few segments
+    before = counts.select("node", "seg", *(F.coalesce(F.sum(f"`{c}`").over(base), F.lit(0)).alias(f"b{c}") for c in every))
+    inner = Window.partitionBy("node", "seg").orderBy("key", "child").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    run = tagged.join(before, ["node", "seg"])
+    run = run.select("node", "seg", "key", "child", *((F.col(f"b{c}") + F.sum(F.when(F.col("child") == c, 1).otherwise(0)).over(inner)).alias(f"r{c}") for c in every))
+    return run.where("child >= 0").withColumn("idx", sum((F.col(f"r{c}") for c in range(d)), F.lit(0)))
+
+
+def cross_rank(x: DataFrame, y: DataFrame, ranges: int | None = None) -> DataFrame:
+    """x, y (key): two arrays in order, key a struct -> (side, key, idx, rank): each item's place (from 1) in its own array, and how many of the other are at most it.
+
+    Ranges of the keys of both are counted for each side; within a range running counts do. No task sees more than a range.
+    """
+    both = x.select(F.lit("x").alias("side"), "key.*").unionByName(y.select(F.lit("y").alias("side"), "key.*"))
+    names = [c for c in both.columns if c != "side"]
+    key = KeySpec(tuple(names), ())
+    cut = cuts(both.select(*names), key, ranges or parts_of(x))
+    ranged = keyed_bucket(both, cut, key, "__range", ("side",))
+    counts = {(r["__range"], r["side"]): r["count"] for r in ranged.groupBy("__range", "side").count().collect()}
+    base = {s: lookup_sql(offsets({k: counts.get((k, s), 0) for k in range(len(cut) + 1)}), "__range") for s in ("x", "y")}
+    w = Window.partitionBy("__range").orderBy(*(F.col(c).asc_nulls_first() for c in names))
+    upto = w.rangeBetween(Window.unboundedPreceding, Window.currentRow)  # equal items of the other side count
+    seen = {s: F.expr(base[s]) + F.count_if(F.col("side") == s).over(upto) for s in ("x", "y")}
+    own = Window.partitionBy("__range", "side").orderBy(*(F.col(c).asc_nulls_first() for c in names))
+    at = F.row_number().over(own) + F.when(F.col("side") == "x", F.expr(base["x"])).otherwise(F.expr(base["y"]))
+    out = ranged.select("side", F.struct(*names).alias("key"), at.cast("bigint").alias("idx"), F.when(F.col("side") == "x", seen["y"]).otherwise(seen["x"]).cast("bigint").alias("rank"))
+    return out
+
+
+def merged(t: Tree, mc: Machine, n: int, stage: int, level: int, items: DataFrame | None, ranks: DataFrame | None, below: DataFrame, own_sample: DataFrame | None, watch: list | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Items, ranks and sample of a level in stage + 1, from the samples of its children in this stage.
 
     items and ranks are the level's own of this stage (None while it is empty); below is the children's sample with `prev`; own_sample
     this level's sample of this stage. Every join is on equal (node, child, rank): no range is ever searched.
     """
-    r = max(1, n // (mc.p * t.d))
+    r = share(n, mc, t.d)
     child = below.select(F.floor(F.col("node") / t.d).alias("node"), F.pmod("node", F.lit(t.d)).alias("child"), "idx", "key", F.col("prev").alias("rank"))
     if items is None:
         # The first samples of a node are no more than one segment: all goes to its only one.
         fetched = child.select("node", "child", "key", F.lit(0).cast("bigint").alias("seg"))
         old = None
     else:
-        seg = F.floor((F.col("idx") - 1) / r)
-        starts = items.where((F.col("idx") - 1) % r == 0).select("node", seg.alias("seg"), F.col("key").alias("start"))
-        bounds = starts.alias("a").join(starts.select("node", (F.col("seg") - 1).alias("seg"), F.col("start").alias("stop")), ["node", "seg"], "left")
-        wanted = ranks.select("node", seg.alias("seg"), "child", "rank").distinct()
-        children = t.d
-        everyone = items.sparkSession.range(children).select(F.col("id").alias("child"))
-        zero = items.select("node").distinct().crossJoin(F.broadcast(everyone)).select("node", F.lit(0).cast("bigint").alias("seg"), "child", F.lit(0).cast("bigint").alias("rank"))
-        wanted = wanted.unionByName(zero).distinct()
-        fetched = child.join(wanted, ["node", "child", "rank"]).join(bounds, ["node", "seg"])
-        # A gap may be wanted by several segments; each takes what lies from its start to the next one's.
-        fetched = fetched.where(((F.col("seg") == 0) | (F.col("key") >= F.col("start"))) & (F.col("stop").isNull() | (F.col("key") < F.col("stop"))))
-        fetched = fetched.select("node", "child", "key", "seg")
+        fetched = fetch(items, ranks, child, r, t.d)
         old = None if own_sample is None else own_sample.select("node", F.lit(-1).cast("bigint").alias("child"), "key", F.floor((F.col("at") - 1) / r).alias("seg"))
-    tagged = fetched if old is None else fetched.unionByName(old)
-    tagged = written(tagged, "fetched")
-    # Within a segment: numbers among the new items, and for each child and the old sample how many are at most this key.
-    counts = tagged.groupBy("node", "seg").pivot("child", [-1, *range(t.d)]).count().na.fill(0)
-    base = Window.partitionBy("node").orderBy("seg").rowsBetween(Window.unboundedPreceding, -1)  # over a node's few segments
-    before = counts.select("node", "seg", *(F.coalesce(F.sum(f"`{c}`").over(base), F.lit(0)).alias(f"b{c}") for c in [-1, *range(t.d)]))
-    # An old item stands before the new one that it is: a rank counts what is at most the key.
-    inner = Window.partitionBy("node", "seg").orderBy("key", "child").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    run = tagged.join(before, ["node", "seg"])
-    run = run.select("node", "seg", "key", "child", *((F.col(f"b{c}") + F.sum(F.when(F.col("child") == c, 1).otherwise(0)).over(inner)).alias(f"r{c}") for c in [-1, *range(t.d)]))
-    new = run.where("child >= 0").withColumn("idx", sum((F.col(f"r{c}") for c in range(t.d)), F.lit(0)))
-    new = written(new, "merged")
+    tagged = written(fetched if old is None else fetched.unionByName(old), "fetched")
+    new = written(merge_segments(tagged, t.d), "merged")
+    if watch is not None and items is not None:
+        read = tagged.where("child >= 0").groupBy("node", "seg", "child").agg(F.count("*").alias("n"))
+        own = rebalance(items, r).groupBy("node", "seg").agg(F.count("*").alias("k"))
+        found = read.groupBy("node", "seg").agg(F.sum("n").cast("bigint").alias("found"), F.sum(F.ceil(F.col("n") / mc.b)).cast("bigint").alias("blocks"))
+        watch += [(level, stage, x["node"], x["seg"], x["k"], x["found"], x["blocks"]) for x in found.join(own, ["node", "seg"], "left").na.fill(0).collect()]
+    drop_written(tagged)
     after = new.select("node", "idx", "key")
     rank = new.select("node", "idx", F.explode(F.array(*(F.struct(F.lit(c).alias("child"), F.col(f"r{c}").alias("rank")) for c in range(t.d)))).alias("x")).select("node", "idx", F.col("x.child").cast("bigint").alias("child"), F.col("x.rank").alias("rank"))
     every = stride(level, stage + 1, t.d)
@@ -113,33 +159,41 @@ def merged(t: Tree, mc: Machine, n: int, stage: int, level: int, items: DataFram
     return after, rank, picked
 
 
-def sort(df: DataFrame, key: KeySpec, mc: Machine, pipelined: bool = True, n: int | None = None, d: int | None = None, name: str = "sorted", report: list | None = None, strict_p: bool = False) -> DataFrame:
+def share(n: int, mc: Machine, d: int) -> int:
+    """Items of a node that isn't full which one processor is responsible for."""
+    return max(1, n // (mc.p * d))
+
+
+def sort(df: DataFrame, key: KeySpec, mc: Machine, pipelined: bool = True, n: int | None = None, d: int | None = None, name: str = "sorted", report: list | None = None, strict_p: bool = False, seg: str | None = None, watch: list | None = None, segments: list | None = None) -> DataFrame:
     """The key's columns and the position (from 0) of each row in the order.
 
     Pipelined: 3 stages for each level of the tree, all active levels in one stage; state is written to the shared folder after each.
     Otherwise finished runs are merged level by level. report, if given, gets (stage, level, items, full) after each stage. With
-    more than n / b^2 processors the result is right, but the published bound is not promised: strict_p refuses that.
+    more than n / b^2 processors the result is right, but the published bound is not promised: strict_p refuses that. seg: a column that
+    says whose leaf a row is in. watch gets (level, stage, node, segment, its items, items that it reads for the next stage, blocks of those, child by child);
+    segments gets (level, stage, node, segment, items) after each rebalancing.
     """
     n = df.count() if n is None else n
     if strict_p and mc.p > n / mc.b**2:
         raise ValueError("more processors than n / b^2")
     t = tree(mc.p, d or merge_fan_out(max(n, 1), mc.p, mc.m, mc.b))
-    leaf = written(leaves(df, key, mc), "leaves")
+    besides = (seg,) if seg else ()
+    leaf = written(leaves(df, key, mc, seg), "leaves")
     if t.height == 0:
         root = leaf
     elif pipelined:
-        root = cascade(leaf, t, mc, n, report)
+        root = cascade(leaf, t, mc, n, report, watch, segments)
     else:
         root = leaf
         for _ in range(t.height):
             after = level_merge(root, t.d)
             drop_written(root)
             root = after
-    names = key.names(df)
+    names = key.names(df, besides)
     return root.select(*(F.col(f"key.u.c{i}").alias(c) for i, c in enumerate(names)), (F.col("idx") - 1).cast("bigint").alias(name))
 
 
-def cascade(leaf: DataFrame, t: Tree, mc: Machine, n: int, report: list | None) -> DataFrame:
+def cascade(leaf: DataFrame, t: Tree, mc: Machine, n: int, report: list | None = None, watch: list | None = None, segments: list | None = None) -> DataFrame:
     full: dict[int, DataFrame] = {0: leaf}
     items: dict[int, DataFrame] = {}
     ranks: dict[int, DataFrame] = {}
@@ -149,7 +203,7 @@ def cascade(leaf: DataFrame, t: Tree, mc: Machine, n: int, report: list | None)
         for level in range(1, t.height + 1):
             if level - 1 not in samples or level in full:
                 continue
-            after, rank, picked = merged(t, mc, n, stage, level, items.get(level), ranks.get(level), samples[level - 1], samples.get(level))
+            after, rank, picked = merged(t, mc, n, stage, level, items.get(level), ranks.get(level), samples[level - 1], samples.get(level), watch)
             if level not in items and not after.take(1):
                 continue
             new_items[level], new_ranks[level], new_samples[level] = after, rank, picked
@@ -162,6 +216,9 @@ def cascade(leaf: DataFrame, t: Tree, mc: Machine, n: int, report: list | None)
             done = stage + 1 == 3 * level
             if report is not None:
                 report.append((stage + 1, level, items[level].count(), done))
+            if segments is not None:
+                size = max(1, n // mc.p) if done else share(n, mc, t.d)
+                segments += [(level, stage + 1, x["node"], x["seg"], x["count"]) for x in rebalance(items[level], size).groupBy("node", "seg").count().collect()]
             if done:
                 full[level] = items.pop(level)
                 ranks.pop(level)
