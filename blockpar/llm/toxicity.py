@@ -6,7 +6,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockpar.llm.common import owners, slices, written
+from blockpar.llm.common import drop_written, owners, slices, written
 from blockpar.llm.linear_text import labelled
 
 #: A start that needs no labels; the rest of the lexicon is learned.
@@ -63,6 +63,7 @@ def learn(sample: DataFrame) -> Lexicon:
     p = F.least(F.lit(1 - 1e-9), F.greatest(F.lit(1e-9), F.col("y") / F.col("n")))
     surprise = F.col("n") * (p * F.log(p / q) + (1 - p) * F.log((1 - p) / (1 - q)))
     got = counts.where((p > q) & (surprise > float(np.log(keys_n) + 2))).collect()
+    drop_written(counts)
     weight = {r["key"]: float(np.log((r["y"] + 0.5) / (r["n"] - r["y"] + 0.5)) - np.log(q / (1 - q))) for r in got}
     words = {k: w for k, w in weight.items() if ":" not in k and w > 2}
     stems = {k.split(":", 1)[1]: w for k, w in weight.items() if ":" in k and w > 2}
@@ -231,6 +232,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", key: str = "
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(a, len(texts)), b.column(1).slice(a, len(texts)), flat], ["part", "label", "x"])
 
     got = sample.select(part.cast("int").alias("part"), "label", "t").mapInArrow(rows, "part int, label int, x array<double>").toPandas()
+    drop_written(sample)
     x = np.array(got["x"].tolist()).reshape(-1, len(FEATURES))
     x, y, part_of = (v[np.lexsort(x.T)] for v in (x, got["label"].to_numpy(dtype=np.float64), got["part"].to_numpy()))
     fit, calibrate = (part_of == 3) | (part_of == 4), part_of == 5
