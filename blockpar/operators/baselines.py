@@ -3,9 +3,10 @@
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from blockpar.operators.order import with_positions
+from blockpar.operators.order import lookup_sql, offsets
 from blockpar.plans import cost
 from blockpar.plans.machine import KeySpec, Machine
+from blockpar.sources.io import written
 
 
 def range_shuffle_sort(df: DataFrame, key: KeySpec, parts: int | None = None) -> DataFrame:
@@ -42,5 +43,10 @@ def pram_cost(n: int, mc: Machine, algorithm: str) -> float:
     return cost.pram(n, mc.p, algorithm)
 
 
-def native_positions(df: DataFrame, key: KeySpec) -> DataFrame:
-    return with_positions(df, key)
+def range_shuffle_positions(df: DataFrame, key: KeySpec, name: str = "pos") -> DataFrame:
+    """Positions from Spark's own sort: the sorted table is written, its partitions are counted, and rows are numbered where they lie."""
+    mask = (1 << 33) - 1
+    placed = range_shuffle_sort(df, key).withColumn("__id", F.monotonically_increasing_id())
+    placed = written(placed, "sorted").withColumn("__part", F.expr("CAST(shiftright(__id, 33) AS INT)"))
+    sizes = {r["__part"]: r["count"] for r in placed.groupBy("__part").count().collect()}
+    return placed.withColumn(name, (F.expr(lookup_sql(offsets(sizes), "__part")) + F.col("__id").bitwiseAND(F.lit(mask))).cast("bigint")).drop("__id", "__part")

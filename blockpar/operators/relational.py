@@ -3,10 +3,10 @@
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from blockpar.functions.lookup import bucket
-from blockpar.operators import select
-from blockpar.operators.order import cuts, with_positions
-from blockpar.plans.machine import KeySpec
+from blockpar.functions.lookup import bucket, distinct_keys
+from blockpar.operators import cascade_sort, select
+from blockpar.operators.order import coded, cuts, keyed_bucket, parts_of, with_positions
+from blockpar.plans.machine import KeySpec, Machine
 
 
 def join(left: DataFrame, right: DataFrame, on, how: str = "inner", strategy: str | None = None) -> DataFrame:
@@ -48,7 +48,7 @@ def equi_depth(df: DataFrame, column: str, d: int) -> DataFrame:
         return df.sparkSession.createDataFrame([], f"bucket int, low {df.schema[column].dataType.simpleString()}, high {df.schema[column].dataType.simpleString()}, size bigint")
     ranks = sorted({max(1, -(-n * j // d)) for j in range(1, d)})
     got = select.many(keyed, KeySpec.of(column, ties=()), ranks).keys if ranks else {}
-    pivots = select.dedup([got[r][0] for r in ranks])
+    pivots = [k[0] for k in distinct_keys([got[r] for r in ranks])]
     found = keyed.withColumn("bucket", bucket(pivots, df.schema[column].dataType, f"`{column}`"))
     return found.groupBy("bucket").agg(F.min(column).alias("low"), F.max(column).alias("high"), F.count("*").alias("size"))
 
@@ -66,4 +66,21 @@ def top_k(df: DataFrame, key: KeySpec, k: int, ordered_most: int = 100_000) -> D
     if k >= n:
         return df
     last = select.many(df, key, [k]).keys[k]
-    return df.where(select.inside(key.sql(df), None, last, key.kind(df)))
+    return coded(df, [last], key, "__code").where("__code <= 1").drop("__code")
+
+
+def ordered_join(left: DataFrame, right: DataFrame, on: str, mc: Machine) -> DataFrame:
+    """An equi-join in the merge sort's order: the left keys are merged into order, every so many of them cut it into ranges of equal rows, and
+    the ranges of both sides are merged. A key that fills several ranges by itself is one range."""
+    keys = left.select(on).where(F.col(on).isNotNull())
+    placed = cascade_sort.sort(keys, KeySpec.of(on, ties=()), mc, pipelined=False, name="__pos")
+    size = max(1, -(-keys.count() // parts_of(left)))
+    cut = distinct_keys([(r[on],) for r in placed.where((F.col("__pos") + 1) % size == 0).orderBy("__pos").select(on).collect()])  # one for each range
+    a, b = (keyed_bucket(x, cut, KeySpec.of(on, ties=()), "__range") for x in (left, right))
+    return a.join(b.hint("merge"), ["__range", on]).drop("__range")
+
+
+def sampled_by_key(df: DataFrame, key: str, share: float) -> DataFrame:
+    """The rows whose key's hash falls into the share: the same ones in every run, and all rows of a key or none. Null keys are none."""
+    most = int(share * 2**60)
+    return df.where(F.conv(F.substring(F.md5(F.col(key).cast("string")), 1, 15), 16, 10).cast("bigint") < most)

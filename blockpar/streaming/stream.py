@@ -46,6 +46,18 @@ def deduplicated(stream: DataFrame, late: str = "2 hours") -> DataFrame:
     return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def with_static(stream: DataFrame, static: DataFrame, on: str) -> DataFrame:
+    """Each event with the static table's row of its key; the table is read afresh for each batch."""
+    return stream.join(static, on)
+
+
+def within(left: DataFrame, right: DataFrame, by: str, span: str = "6 hours", late: str = "2 hours") -> DataFrame:
+    """(by, event, other): pairs of events of two streams and one key, the other one at most `span` before. Watermarks let old state go."""
+    a = left.withWatermark("ts", late).select(F.col(by), F.col("event_id").alias("event"), F.col("ts").alias("at"))
+    b = right.withWatermark("ts", late).select(F.col(by).alias("__by"), F.col("event_id").alias("other"), F.col("ts").alias("since"))
+    return a.join(b, F.expr(f"{by} = __by AND since <= at AND since >= at - INTERVAL {span}")).select(by, "event", "other")
+
+
 def running_by_key(stream: DataFrame) -> DataFrame:
     """(event_id, user_id, running): the total of each user up to each event. State is one number a user, and rows of a batch are ordered by time."""
 
