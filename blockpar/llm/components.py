@@ -93,6 +93,27 @@ def buckets(batches, by: int = 2):
             yield whole, int(bounds[s]), int(bounds[s + 1])
 
 
+def runs(batches):
+    """Sorted batches -> (table, 0, rows): whole buckets, as many at once as a batch ends."""
+    last = None
+    for table, lo, hi in buckets(batches, 2):
+        if last is not None and last[0] is table:
+            last = (table, last[1], hi)
+            continue
+        if last is not None:
+            yield last
+        last = (table, lo, hi)
+    if last is not None:
+        yield last
+
+
+def bounds(table: pa.Table, lo: int, hi: int) -> tuple[np.ndarray, np.ndarray]:
+    """(first row, rows) of each bucket, named by the first two columns, from row lo to row hi; first rows count from lo."""
+    x, y = (np.asarray(table.column(i))[lo:hi] for i in (0, 1))
+    start = np.flatnonzero(np.append(True, (x[1:] != x[:-1]) | (y[1:] != y[:-1])))
+    return start, np.diff(np.append(start, hi - lo))
+
+
 def root_of(parent: np.ndarray, i: int) -> int:
     while parent[i] != i:
         parent[i] = parent[parent[i]]

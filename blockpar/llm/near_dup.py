@@ -5,11 +5,11 @@ import math
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from blockpar.llm.common import drop_written, few, hashes, mixed, owners, slices, words_of, written
-from blockpar.llm.components import HOT, buckets, components, dealt, root_of, spanning
+from blockpar.llm.components import HOT, bounds, components, dealt, root_of, runs, spanning
 
 #: Coordinates of a signature; bands of it, each of COORDINATES / BANDS coordinates. Bands of 3 meet with a chance of
 #: 1 - (1 - s ** 3) ** 32 at similarity s: 0.986 at the threshold, 0.997 at 0.55, over 0.999 at 0.6.
@@ -18,6 +18,10 @@ COORDINATES, BANDS = 96, 32
 THRESHOLD = 0.5
 #: Pairs whose share of equal coordinates is within so many standard errors below, above the threshold are decided by their words.
 BELOW, ABOVE = 3, 4
+#: Bits of each coordinate that go to the buckets. Coordinates that differ agree in them by chance, one time in four, which the bounds allow for.
+SMALL_BITS = 2
+#: Buckets of up to so many members are compared pair by pair, many buckets at once.
+PAIRWISE = 8
 #: Words in an element of a document. The weight of an element is the number of times it occurs.
 SHINGLE = 2
 
@@ -118,8 +122,22 @@ def content(element: np.ndarray, layer: np.ndarray, doc: np.ndarray, n: int) ->
     return out.view(np.int64)
 
 
+def packed(sig: np.ndarray) -> np.ndarray:
+    """The lowest SMALL_BITS bits of each coordinate, as whole 64-bit words for each row."""
+    bits = ((sig[:, :, None] >> np.arange(SMALL_BITS, dtype=np.uint32)) & 1).astype(np.uint8).reshape(len(sig), -1)
+    short = -bits.shape[1] % 64
+    return np.packbits(np.pad(bits, ((0, 0), (0, short))), axis=1).view(np.uint64)
+
+
+def differing(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """In how many coordinates two packed rows differ."""
+    d = x ^ y
+    return np.bitwise_count((d | (d >> np.uint64(1))) & np.uint64(0x5555555555555555)).sum(axis=-1, dtype=np.int64)
+
+
 def signed(docs: DataFrame, key: str, text: str, k: int, bands: int, shingle: int) -> DataFrame:
-    """(k, t, w, sig, small, bands): a signature for every document that has words. t numbers its text, w its words; small has the low byte of each coordinate."""
+    """(k, t, w, sig, small, bands): a signature for every document that has words. t numbers its text, w its words; small has a few bits of each
+    coordinate; bands are the numbers of its buckets."""
     kind = dict(docs.dtypes)[key]
     per = k // bands
 
@@ -138,7 +156,7 @@ def signed(docs: DataFrame, key: str, text: str, k: int, bands: int, shingle: in
                         b.column(2).slice(a, len(texts)).filter(keep),
                         pa.array(content_of[has]),
                         pa.array([r.tobytes() for r in sig], pa.binary()),
-                        pa.array([r.tobytes() for r in sig.astype(np.uint8)], pa.binary()),
+                        pa.array([r.tobytes() for r in packed(sig)], pa.binary()),
                         pa.FixedSizeListArray.from_arrays(pa.array(band.view(np.int64).ravel()), bands).cast(pa.list_(pa.int64())),
                     ],
                     ["k", "t", "w", "sig", "small", "bands"],
@@ -160,61 +178,71 @@ def agreement(a: str, b: str, k: int):
     return F.pandas_udf(share, "double")(F.col(a), F.col(b))
 
 
-def links(sigs: DataFrame, k: int, threshold: float, hot: int = HOT) -> DataFrame:
-    """sigs (k, small, bands) -> pairs (a, b, sure) among the documents that share a bucket of a band.
+def links(same: DataFrame, k: int, threshold: float, hot: int = HOT) -> DataFrame:
+    """same (w, small, bands), one row for each content -> pairs (a, b, sure) among those that share a bucket.
 
     The sure ones connect what is similar by signatures, ABOVE standard errors over the threshold. Of all pairs that these
-    don't connect within the bucket, those down to BELOW standard errors under it are given too, to be decided by words. Only members
-    of shared buckets carry a byte for each coordinate to them. Every member is compared with the first one, and all that is not
-    surely similar to that with all: nothing is dropped uncompared, and a bucket of near copies takes time in proportion. A bucket
-    of more than `hot` members is dealt to tasks by pairs of shares.
+    don't connect within the bucket, those down to BELOW standard errors under it are given too, to be decided by words. Members go to each of
+    their buckets once, with a few bits of each coordinate, and are counted where they are compared. Every member is compared with the first one,
+    and all that is not surely similar to that with all: nothing is dropped uncompared, and a bucket of near copies takes time in
+    proportion. A bucket of more than `hot` members is dealt to tasks by pairs of shares.
     """
-    bucketed = sigs.select("k", F.posexplode("bands").alias("band", "h"))
-    shared = bucketed.groupBy("band", "h").agg(F.count("*").alias("n")).where("n > 1")
-    members = bucketed.join(shared, ["band", "h"]).join(sigs.select("k", "small"), "k")
-    members = dealt(members, hot).select("band", "h", "part", "k", "small")
-    kind = dict(sigs.dtypes)["k"]
-    error = math.sqrt(threshold * (1 - threshold) * k)
-    low, high = threshold * k - BELOW * error, threshold * k + ABOVE * error
+    bucketed = same.select(F.explode("bands").alias("h"), F.col("w").alias("k"), "small").withColumn("n", F.count("*").over(Window.partitionBy("h")))
+    calm = bucketed.where(f"n > 1 AND n <= {hot}").select("h", F.lit(0).cast("bigint").alias("part"), "k", "small")
+    crowded = dealt(bucketed.where(f"n > {hot}"), hot).select("h", "part", "k", "small").repartition("h", "part").sortWithinPartitions("h", "part")
+    agree = threshold + (1 - threshold) / 2**SMALL_BITS
+    error = math.sqrt(agree * (1 - agree) * k)
+    most, sure_most = k - (agree * k - BELOW * error), k - (agree * k + ABOVE * error)  # of differing coordinates
 
     def linked(batches):
-        for table, lo, hi in buckets(batches, 3):
-            sig = np.frombuffer(b"".join(table.column(4).slice(lo, hi - lo).to_pylist()), dtype=np.uint8).reshape(-1, k)
-            names = table.column(3)
-
-            def equal(rows: np.ndarray) -> np.ndarray:
-                return np.stack([(sig == sig[i]).sum(axis=1) for i in rows.tolist()])
-
-            def pairs(i, j, sure: bool) -> pa.RecordBatch:
-                a, b = (names.take(pa.array(np.asarray(x, dtype=np.int64) + lo)).combine_chunks() for x in (i, j))
-                return pa.RecordBatch.from_arrays([a, b, pa.array(np.full(len(a), sure))], ["a", "b", "sure"])
-
-            found = spanning(len(sig), lambda rows: equal(rows) >= high)
-            yield pairs([i for i, _ in found], [j for _, j in found], True)
-            parent = np.arange(len(sig))
-            for i, j in found:
-                x, y = root_of(parent, i), root_of(parent, j)
-                parent[max(x, y)] = min(x, y)
-            group = np.array([root_of(parent, i) for i in range(len(sig))])
-            rest = np.flatnonzero(group != np.bincount(group).argmax())  # every pair of two groups has a member outside the largest
-            for i in range(0, len(rest), 256):
-                x, y = np.nonzero((equal(rest[i : i + 256]) >= low) & (group[rest[i : i + 256]][:, None] != group))
-                yield pairs(rest[i + x], y, False)
-
-    ordered = members.repartition("band", "h", "part").sortWithinPartitions("band", "h", "part")
-    return ordered.mapInArrow(linked, f"a {kind}, b {kind}, sure boolean")
-
-
-def verified(docs: DataFrame, pairs: DataFrame, key: str, text: str, threshold: float, shingle: int) -> DataFrame:
-    """The pairs (a, b) of documents (key and number of words) whose weighted Jaccard similarity is at least the threshold, by all their elements."""
+        for table, lo, hi in runs(batches):
+            names = np.asarray(table.column(2))[lo:hi]
+            word = np.frombuffer(b"".join(table.column(3).slice(lo, hi - lo).to_pylist()), dtype=np.uint64).reshape(hi - lo, -1)
+            start, size = bounds(table, lo, hi)
+            few = np.repeat(size, size) <= PAIRWISE
+            left = np.where(few, np.repeat(size, size) - (np.arange(hi - lo) - np.repeat(start, size)) - 1, 0)
+            x, y, sure = [], [], []
+            for step in range(1, PAIRWISE):
+                i = np.flatnonzero(left >= step)
+                if not len(i):
+                    break
+                apart = differing(word[i], word[i + step])
+                ok = apart <= most
+                x.append(i[ok]), y.append(i[ok] + step), sure.append(apart[ok] <= sure_most)
+            for s, n in zip(start[size > PAIRWISE].tolist(), size[size > PAIRWISE].tolist()):
+                mine = word[s : s + n]
+                apart_of = lambda rows, m=mine: np.stack([differing(m, m[r]) for r in rows.tolist()])
+                found = spanning(n, lambda rows, f=apart_of: f(rows) <= sure_most)
+                x.append(np.array([s + i for i, _ in found], dtype=np.int64)), y.append(np.array([s + j for _, j in found], dtype=np.int64)), sure.append(np.ones(len(found), dtype=bool))
+                parent = np.arange(n)
+                for i, j in found:
+                    p, q = root_of(parent, i), root_of(parent, j)
+                    parent[max(p, q)] = min(p, q)
+                group = np.array([root_of(parent, i) for i in range(n)])
+                rest = np.flatnonzero(group != np.bincount(group).argmax())  # every pair of two groups has a member outside the largest
+                for i in range(0, len(rest), 256):
+                    p, q = np.nonzero((apart_of(rest[i : i + 256]) <= most) & (group[rest[i : i + 256]][:, None] != group))
+                    x.append(s + rest[i + p]), y.append(s + q), sure.append(np.zeros(len(p), dtype=bool))
+            if x:
+                yield pa.RecordBatch.from_arrays([pa.array(names[np.concatenate(x)]), pa.array(names[np.concatenate(y)]), pa.array(np.concatenate(sure))], ["a", "b", "sure"])
+
+    form = "a bigint, b bigint, sure boolean"
+    return calm.mapInArrow(linked, form).union(crowded.mapInArrow(linked, form)).where("a != b")
+
+
+def verified(docs: DataFrame, sigs: DataFrame, pairs: DataFrame, key: str, text: str, threshold: float, shingle: int) -> DataFrame:
+    """The pairs (a, b) of contents whose weighted Jaccard similarity is at least the threshold, by all their elements as numbers of 32 bits."""
     kind = dict(docs.dtypes)[key]
-    named = pairs.select("a.k").union(pairs.select("b.k")).distinct()
+    wanted = pairs.select(F.col("a").alias("w")).union(pairs.select(F.col("b").alias("w"))).distinct()
+    # One document of each content is read again.
+    read = sigs.join(wanted, "w", "left_semi").groupBy("w").agg(F.min("k").alias("k"))
+    read = written(read, "wanted")
 
     def sets(batches):
         for b in batches:
             for a, texts in slices(b.column(1)):
                 element, layer, doc, _ = elements(texts, shingle)
-                at = mixed(element + layer * _C2, 5)
+                at = (mixed(element + layer * _C2, 5) >> np.uint64(32)).astype(np.uint32)
                 order = np.lexsort((at, doc))
                 parts = np.split(at[order], np.cumsum(np.bincount(doc, minlength=len(texts)))[:-1])
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(a, len(texts)), pa.array(content(element, layer, doc, len(texts))), pa.array([x.tobytes() for x in parts], pa.binary())], ["k", "w", "e"])
@@ -222,41 +250,45 @@ def verified(docs: DataFrame, pairs: DataFrame, key: str, text: str, threshold:
     def jaccard(x: pd.Series, y: pd.Series) -> pd.Series:
         out = np.zeros(len(x))
         for i, (p, q) in enumerate(zip(x, y)):
-            p, q = np.frombuffer(p, dtype=np.uint64), np.frombuffer(q, dtype=np.uint64)
-            both = len(np.intersect1d(p, q, assume_unique=True))
+            p, q = np.frombuffer(p, dtype=np.uint32), np.frombuffer(q, dtype=np.uint32)
+            both = len(np.intersect1d(p, q))
             out[i] = both / max(1, len(p) + len(q) - both)
         return pd.Series(out)
 
-    rows = docs.where(F.col(text).isNotNull()).select(F.col(key).alias("k"), F.col(text).cast("string").alias("t")).join(named, "k", "left_semi")
-    sized = rows.mapInArrow(sets, f"k {kind}, w bigint, e binary")
-    wanted = pairs.select("a").union(pairs.select(F.col("b").alias("a"))).distinct()
-    # Of a key's several texts only those that are asked for, and one of those with equal words.
-    sized = sized.select(F.struct("k", "w").alias("a"), "e").join(wanted, "a", "left_semi").dropDuplicates(["a"])
+    n = read.count()
+    rows = docs.where(F.col(text).isNotNull()).select(F.col(key).alias("k"), F.col(text).cast("string").alias("t")).join(few(read.select("k"), n), "k", "left_semi")
+    # Of a key's several texts only the one that is asked for, and one of those with equal words.
+    sized = rows.mapInArrow(sets, f"k {kind}, w bigint, e binary").join(few(read, n), ["k", "w"], "left_semi").groupBy("w").agg(F.first("e").alias("e"))
     sized = written(sized, "elements")
-    both = pairs.join(sized.withColumnRenamed("e", "ea"), "a").join(sized.select(F.col("a").alias("b"), F.col("e").alias("eb")), "b")
+    both = pairs.join(sized.select(F.col("w").alias("a"), F.col("e").alias("ea")), "a").join(sized.select(F.col("w").alias("b"), F.col("e").alias("eb")), "b")
     close = written(both.where(F.pandas_udf(jaccard, "double")("ea", "eb") >= threshold).select("a", "b"), "close")
-    drop_written(sized)
+    for t in (read, sized):
+        drop_written(t)
     return close
 
 
 def grouped(docs: DataFrame, key: str, text: str, threshold: float, k: int, bands: int, shingle: int, hot: int) -> tuple[DataFrame, DataFrame]:
-    """(signatures, (node, root)): every document that is in a group of two or more, and the smallest one of its group.
+    """(signatures, (node, root)): every document, and the smallest one of its group where that is another one.
 
-    A document is its key and its words: (k, w). So each text of a key that repeats is judged by itself.
+    A document is its key and its words, (k, w), w a number of 64 bits that two different contents share with a chance of one in 2^64. So each text of a key that repeats is judged by itself. Documents of equal words are one content
+    in the search; only at the end do contents' groups become groups of documents.
     """
     sigs = written(signed(docs, key, text, k, bands, shingle), "signatures")
-    node = F.struct("k", "w")
-    # Equal words: copies, tied to the smallest one by one row each.
-    same = sigs.groupBy("w", "sig").agg(F.min("k").alias("k"), F.first("small").alias("small"), F.first("bands").alias("bands"))
-    same = written(same.select(node.alias("k"), "sig", "small", "bands"), "distinct-signatures")
-    copies = sigs.select("w", "sig", F.col("k").alias("own")).join(same.select(F.col("k.w").alias("w"), "sig", F.col("k").alias("a")), ["w", "sig"])
-    copies = copies.where("own != a.k").select("a", F.struct(F.col("own").alias("k"), F.col("a.w").alias("w")).alias("b"))
-    near = written(links(same.select("k", "small", "bands"), k, threshold, hot), "pairs")
-    sure = near.where("sure").select("a", "b")
-    unsure = written(near.where("not sure").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "unsure")
-    close = verified(docs, unsure, key, text, threshold, shingle)
-    roots = written(components(sure.union(close).union(copies)), "roots")
-    for t in (same, near, unsure, close):
+    same = written(sigs.groupBy("w").agg(F.min("k").alias("k"), F.first("small").alias("small"), F.first("bands").alias("bands")), "contents")
+    near = written(links(same, k, threshold, hot), "pairs")
+    sure = written(components(near.where("sure").select("a", "b")), "sure")
+    # Only pairs that the sure links leave apart need their words looked at.
+    tie = lambda side: sure.select(F.col("node").alias(side), F.col("root").alias(f"{side}_root"))
+    open_ = near.where("not sure").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(tie("a"), "a", "left").join(tie("b"), "b", "left")
+    unsure = written(open_.where("coalesce(a_root, a) != coalesce(b_root, b)").select("a", "b"), "unsure")
+    close = verified(docs, sigs, unsure, key, text, threshold, shingle)
+    groups = components(sure.select(F.col("node").alias("a"), F.col("root").alias("b")).union(close))
+    member = same.select("w", "k").join(groups.withColumnRenamed("node", "w"), "w", "left").select("w", F.coalesce("root", "w").alias("g"), F.struct("k", "w").alias("node"))
+    best = member.groupBy("g").agg(F.min("node").alias("root"))
+    best = written(member.select("w", "g").join(best, "g").select("w", "root"), "best")
+    roots = sigs.select("k", "w").join(best, "w").select(F.struct("k", "w").alias("node"), "root").where("node != root").distinct()
+    roots = written(roots, "roots")
+    for t in (same, near, sure, unsure, close, best):
         drop_written(t)
     return sigs, roots
 
@@ -271,7 +303,7 @@ def duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", thresho
     words is another one, so a key may be listed for one of its texts and stay for the others. Other columns are ignored. An empty table gives no rows.
     """
     sigs, roots = grouped(docs, key, text, threshold, k, bands, shingle, hot)
-    members = roots.where("node != root")
+    members = roots
     sig = sigs.select(F.struct("k", "w").alias("node"), "sig").dropDuplicates(["node"])
     scored = members.join(sig.withColumnRenamed("sig", "sa"), "node")
     scored = scored.join(sig.select(F.col("node").alias("root"), F.col("sig").alias("sb")), "root")
@@ -287,7 +319,7 @@ def without_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text",
     sigs, roots = grouped(docs, key, text, threshold, k, bands, shingle, hot)
     mine = F.struct("k", "w").alias("node")
     texts = sigs.select(mine, "t")
-    lost = texts.join(roots.where("node != root").select("node"), "node", "left_semi")
+    lost = texts.join(roots.select("node"), "node", "left_semi")
     # Several texts of equal words under one key: the one of the smallest number stands for them.
     several = texts.groupBy("node").agg(F.min("t").alias("first"), F.max("t").alias("last")).where("first != last")
     lost = lost.union(texts.join(several, "node").where("t != first").select("node", "t"))
