@@ -218,3 +218,50 @@ def test_embedding_pairs_match_brute_force_in_hot_buckets_too(spark):
     for hot in (8192, 2):
         got = {(r["vec_id"], r["duplicate_of"]) for r in embedding_dup.duplicates(df, recall=0.9999, hot=hot).collect()}
         assert got == want
+
+
+def embedding_groups(v, threshold=0.95):
+    """Groups by brute force: all cosines, union-find; (key, key of its group that stays)."""
+    unit = v.astype(np.float64) / np.linalg.norm(v.astype(np.float64), axis=1)[:, None]
+    parent = list(range(len(v)))
+
+    def find(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    for i, j in zip(*np.nonzero(unit @ unit.T >= threshold)):
+        a, b = sorted((find(int(i)), find(int(j))))
+        parent[b] = a
+    return {(i, find(i)) for i in range(len(v)) if find(i) != i}
+
+
+def test_embedding_pairs_at_the_threshold_are_all_found(spark):
+    rng = np.random.default_rng(31)
+    x, away = rng.standard_normal((2, 400, 24))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    away -= (away * x).sum(axis=1)[:, None] * x
+    away /= np.linalg.norm(away, axis=1)[:, None]
+    v = np.concatenate([x, 0.9502 * x + math.sqrt(1 - 0.9502**2) * away]).astype(np.float32)
+    arc = np.deg2rad(np.concatenate([np.arange(200) * 0.2, 75 + np.arange(200) * 0.2, [94 + 40, 170]]))  # two dense arcs and two that are alone
+    flat = np.stack([np.cos(arc), np.sin(arc)], axis=1).astype(np.float32)
+    for vectors in (v, flat):
+        df = spark.createDataFrame([(i, [float(y) for y in r]) for i, r in enumerate(vectors)], "vec_id bigint, embedding array<float>")
+        want = embedding_groups(vectors)
+        for hot in (8192, 20):  # one cell; many cells with visitors
+            assert {(r["vec_id"], r["duplicate_of"]) for r in embedding_dup.duplicates(df, hot=hot).collect()} == want
+
+
+def test_shares_of_a_full_cell_and_tasks_of_its_visitors_lose_no_link(spark):
+    rng = np.random.default_rng(32)
+    x = rng.standard_normal((150, 6)).astype(np.float32)
+    x = np.concatenate([x, x[:60] + rng.standard_normal((60, 6)) * 0.15, rng.standard_normal((90, 3)) @ np.eye(3, 6)]).astype(np.float32)
+    df = spark.createDataFrame([(i, [float(y) for y in r]) for i, r in enumerate(x)], "vec_id bigint, embedding array<float>")
+    one = df.selectExpr("vec_id AS k", "xxhash64(embedding) AS v1", "embedding AS v")
+    cells = embedding_dup.Cells({6: next(embedding_dup.unit(pa.array([r.tolist() for r in x[:3]])))[1]}, 0.95, 9)
+    embedding_dup.counted(one, cells)
+    assert max(cells.members.values()) > 2 * 9 and sum(cells.members.values()) == len(x)
+    members = embedding_dup.placed(one, cells).repartition("bucket", "part").sortWithinPartitions("bucket", "part", "visits")
+    assert members.where("part > 0").take(1)
+    edges = embedding_dup.close_pairs(members, 0.95)
+    assert {(r["node"], r["root"]) for r in components(edges).collect() if r["node"] != r["root"]} == embedding_groups(x)
