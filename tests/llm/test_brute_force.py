@@ -213,3 +213,42 @@ def test_ties_and_repeated_rows_are_judged_alike(spark):
     assert len(scored) == 3 and len(set(scored)) == 1
     mixed = mixing.mix(docs, labels, F.col("toxic").cast("string"), {"0": 0.5, "1": 0.5}).where("doc_id = 1").select("rate", "copies").collect()
     assert len(mixed) == 3 and len(set(mixed)) == 1
+
+
+@pytest.mark.parametrize("depth,divergence,part", [(0, 12.0, 1 << 20), (1, -1e9, 40), (2, 2.0, 40), (3, 1.0, 200), (3, -1e9, 5), (3, 12.0, 1 << 20)])
+def test_suffix_tree_in_parts_equals_dictionaries(spark, depth, divergence, part):
+    rng = random.Random(50 + depth)
+    vocabulary = [f"w{i}" for i in range(14)]
+    follow = {w: rng.sample(vocabulary, 3) for w in vocabulary}
+    texts = []
+    for i in range(60):
+        w, out = rng.choice(vocabulary), []
+        for _ in range(rng.randrange(0, 40)):
+            out.append(w)
+            w = rng.choice(follow[w]) if rng.random() < 0.8 else rng.choice(vocabulary)
+        texts.append(" ".join(out + [f"once{i}"] * (i % 3 == 0)))
+    docs = frame(spark, [(i, t, "en") for i, t in enumerate(texts)])
+    want, kept = suffix_tree_scores(texts, kappa=lm_scoring.KAPPA, depth=depth, share=0.0, next_share=0.0, divergence=divergence)
+    got = {r["doc_id"]: r for r in lm_scoring.score(docs, depth=depth, divergence=divergence, part=part).collect()}
+    assert max(abs(got[i]["log_prob"] - want[i]) for i in range(len(texts))) < 1e-6
+    tree, ids = lm_scoring.grown(docs, depth=depth, divergence=divergence)
+    for r in lm_scoring.scores(ids, tree).collect():
+        assert r["n_words"] == got[r["doc_id"]]["n_words"] and (r["mean_depth"] is None) == (got[r["doc_id"]]["mean_depth"] is None)
+        assert abs((r["mean_depth"] or 0) - (got[r["doc_id"]]["mean_depth"] or 0)) < 1e-9
+
+
+def test_what_occurs_twice_is_in_the_tree_however_many_words_there_are(spark):
+    rng = random.Random(61)
+    twice = [" ".join(f"once{rng.randrange(10**9)}" for _ in range(40)) for _ in range(5)]
+    many = [" ".join(rng.choice(["a", "b", "c"]) + str(rng.randrange(300)) for _ in range(200)) for _ in range(3500)]
+    texts = [*twice, *many, *twice]
+    got = {r["doc_id"]: r for r in lm_scoring.score(frame(spark, [(i, t, "en") for i, t in enumerate(texts)])).collect()}
+    for i in [*range(5), *range(len(texts) - 5, len(texts))]:
+        assert got[i]["mean_depth"] > 0.9 and got[i]["bits_per_word"] < 5
+    assert len(got) == len(texts) and all(got[i]["mean_depth"] < 2 for i in range(5, len(texts) - 5))
+
+
+def test_tables_without_words_are_scored(spark):
+    assert lm_scoring.score(frame(spark, [])).count() == 0
+    got = lm_scoring.score(frame(spark, [(1, None, "en"), (None, "", "en"), (3, "  ", "en")])).collect()
+    assert sorted((r["doc_id"] or 0, r["n_words"], r["log_prob"], r["bits_per_word"], r["mean_depth"]) for r in got) == [(i, 0, 0.0, None, None) for i in (0, 1, 3)]
