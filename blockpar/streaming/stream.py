@@ -4,7 +4,7 @@ import uuid
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
@@ -94,11 +94,26 @@ def finished(df: DataFrame, mode: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(f"{at}/out")
 
 
-def sorted_runs(stream: DataFrame, path: str, *columns: str) -> None:
-    """Each batch as one sorted run in a folder named by its number: written again, a batch replaces itself."""
+def sorted_runs(stream: DataFrame, path: str, *columns: str | Column) -> None:
+    """Each batch as one sorted run in a folder named by its number: written again, a batch replaces itself.
+
+    A run's files hold ranges of the order and follow each other by their names, so no task sorts more than a range.
+    """
 
     def run(batch: DataFrame, number: int) -> None:
-        batch.sortWithinPartitions(*columns).write.mode("overwrite").parquet(f"{path}/run={number}")
+        batch.repartitionByRange(*columns).sortWithinPartitions(*columns).write.mode("overwrite").parquet(f"{path}/run={number}")
 
     q = stream.writeStream.foreachBatch(run).option("checkpointLocation", f"{path}-state").trigger(availableNow=True).start()
     q.awaitTermination()
+
+
+def read_runs(spark: SparkSession, path: str, name: str = "at") -> DataFrame:
+    """The rows of all sorted runs with their place (from 0) in their run: the place in the file, after the run's files before it.
+
+    Places are those in the files, whichever tasks read them: large files are read in several pieces, and the largest pieces first.
+    """
+    rows = spark.read.parquet(path).select("*", F.col("_metadata.file_name").alias("__file"), F.col("_metadata.row_index").alias("__row"))
+    sizes = rows.groupBy("run", "__file").agg(F.count("*").alias("__n"))  # one row for each file
+    before = Window.partitionBy("run").orderBy("__file").rowsBetween(Window.unboundedPreceding, -1)
+    first = sizes.select("run", "__file", F.coalesce(F.sum("__n").over(before), F.lit(0)).alias("__first"))
+    return rows.join(F.broadcast(first), ["run", "__file"]).withColumn(name, F.col("__first") + F.col("__row")).drop("__file", "__row", "__first")
