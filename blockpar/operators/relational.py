@@ -1,6 +1,6 @@
 """Operators around the methods: joins by range and as of a time, exact histograms, global ranks, top k by threshold."""
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from blockpar.functions.lookup import bucket, distinct_keys
@@ -84,3 +84,14 @@ def sampled_by_key(df: DataFrame, key: str, share: float) -> DataFrame:
     """The rows whose key's hash falls into the share: the same ones in every run, and all rows of a key or none. Null keys are none."""
     most = int(share * 2**60)
     return df.where(F.conv(F.substring(F.md5(F.col(key).cast("string")), 1, 15), 16, 10).cast("bigint") < most)
+
+
+def in_order(table: DataFrame, name: str) -> DataFrame:
+    """Adds each row's place in a table just read from Parquet: the file, and the row in it. Numbers by task would depend on how the files are read."""
+    return table.withColumn(name, F.struct("_metadata.file_path", "_metadata.row_index"))
+
+
+def first_least(column: str, by: str, place: str) -> Column:
+    """An aggregate: the column where `by` is least, and of several such rows the first in the table. Rows without either don't count."""
+    both = F.col(column).isNotNull() & F.col(by).isNotNull()
+    return F.min_by(column, F.when(both, F.struct(by, place)))

@@ -47,3 +47,17 @@ def test_each_run_has_places_of_its_own(spark, small_pieces, tmp_path):
         want = sorted(r[2:] for r in got if r[0] == run)
         assert sorted(r[1:] for r in got if r[0] == run) == [(at, *r) for at, r in enumerate(want)]
     assert len(list((tmp_path / "runs" / "run=0").glob("part-*"))) > 1
+
+
+def test_of_tied_customers_the_first_in_the_table_is_the_poorest(spark, small_pieces, tmp_path):
+    rows = [(i * 7919 % 10007, f"S{i % 5}", float(i * 13 % 11 - 3)) for i in range(7000)]  # each least balance about 127 times, keys in no order
+    rows[5] = (None, "S0", -99.0)  # no key: doesn't count, but the balance does
+    rows += [(20001, "S1", None), (20002, None, 4.0), (20003, None, 4.0), (20004, "none", None)]
+    con = duckdb.connect()
+    con.execute("CREATE TABLE customer (c_custkey BIGINT, c_mktsegment VARCHAR, c_acctbal DOUBLE)")
+    con.execute("INSERT INTO customer VALUES " + ", ".join("(" + ", ".join("NULL" if v is None else repr(v) for v in r) + ")" for r in rows))
+    con.execute(f"COPY customer TO '{tmp_path}/customer.parquet' (ROW_GROUP_SIZE 2048)")
+    got, want = both(spark, tmp_path, "s7_statistics", "customer")
+    assert got == want
+    first = {g: min((r[2], i) for i, r in enumerate(rows) if r[1] == g and None not in (r[0], r[2]))[1] for g in ("S0", "S1", "S2", "S3", "S4")}
+    assert {r[0]: r[-1] for r in got if r[0] in first} == {g: rows[i][0] for g, i in first.items()}
